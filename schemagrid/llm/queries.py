@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
-from . import decontamination, hamming_topk, langid, lm_score, packing, quality, simhash, token_counts, toxicity
+from . import decontamination, hamming_topk, langid, lm_score, packing, pii, quality, simhash, token_counts, toxicity
 
 
 def queries() -> dict:
     return {
         "op1_decontamination": decontamination.op1,
         "op2_hamming_topk": hamming_topk.op2,
+        "op3_personal_data": pii.op3,
         "op4_token_counts": token_counts.op4,
         "op5_lm_score": lm_score.op5,
         "op6_language": langid.op6,
