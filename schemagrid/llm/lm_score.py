@@ -10,8 +10,8 @@ to 2, joined back there, and the counts return to the block they came from, wher
 summed by document. Each of these is a Spark shuffle on a key; the rows are packed, as arrays of sorted
 64-bit hashes of one block and one hash range, since one row for each n-gram would take many
 times the input. A block sends each of its n-grams once, however frequent, so no frequent n-gram
-makes a large group; ranges of hashes are equally full. The number of ranges is the session's number of
-shuffle partitions, which grows with the input.
+makes a large group; ranges of hashes are equally full. The number of ranges is a multiple of the session's
+number of shuffle partitions, which grows with the input.
 
 The documents are read twice and cut into the same blocks: reading must be deterministic, as it is
 for files; a block whose two readings differ raises an error.
@@ -36,23 +36,31 @@ from . import common
 from .common import Texts, Words, ngram_hashes, sums_by
 from .decontamination import WORD_SQL
 
-MIN_COUNT, BACKOFF, BLOCK_BYTES, ORDER = 2, 0.4, 12 << 20, 3
-
-
-def grams_of(texts: Texts) -> tuple[Words, list[np.ndarray], np.ndarray, np.ndarray, np.ndarray]:
-    """Words; for n = 1, 2, 3 the start of each n-gram that lies in one text; all hashes in that order; the different ones, sorted, and their counts."""
-    words = Words(texts)
-    h = words.hashes()
-    starts, keys = [], []
-    for n in range(1, ORDER + 1):
-        g = ngram_hashes(h, n)
-        at = np.flatnonzero(words.doc[: len(g)] == words.doc[n - 1 :]) if len(g) else np.zeros(0, np.int64)
-        starts.append(at)
-        keys.append(g[at])
-    every = np.concatenate(keys)
-    ordered = np.sort(every)
-    first = np.flatnonzero(np.concatenate([[True], ordered[1:] != ordered[:-1]])) if len(every) else np.zeros(0, np.int64)
-    return words, starts, every, ordered[first], np.diff(first, append=len(every))
+MIN_COUNT, BACKOFF, BLOCK_BYTES, RANGES, ORDER = 2, 0.4, 6 << 20, 4, 3
+
+
+class Grams:
+    """The n-grams of a block: counts of words, starts and hashes by order, the different hashes sorted, and their counts."""
+
+    def __init__(self, texts: Texts):
+        n_words, keys, starts, first = [], [[] for _ in range(ORDER)], [[] for _ in range(ORDER)], 0
+        for _, _, part in texts.slices():
+            words = Words(part)
+            h = words.hashes()
+            for n in range(ORDER):
+                g = ngram_hashes(h, n + 1)
+                at = np.flatnonzero(words.doc[: len(g)] == words.doc[n:]) if len(g) else np.zeros(0, np.int64)
+                keys[n].append(g[at])
+                starts[n].append((at + first).astype(np.int32))
+            n_words.append(words.counts())
+            first += len(h)
+        none = [np.zeros(0, np.int32)]
+        self.bounds = np.concatenate([[0], np.cumsum(np.concatenate(n_words or none))]).astype(np.int64)
+        self.starts = [np.concatenate(x or none) for x in starts]
+        self.every = np.concatenate([g for x in keys for g in x] or [np.zeros(0, np.uint64)])
+        ordered = np.sort(self.every)
+        new = np.flatnonzero(np.concatenate([[True], ordered[1:] != ordered[:-1]])) if len(ordered) else np.zeros(0, np.int64)
+        self.keys, self.counts = ordered[new], np.diff(new, append=len(ordered))
 
 
 def places(keys: np.ndarray, values: np.ndarray) -> np.ndarray:
@@ -111,7 +119,7 @@ def scores(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", m
     """id_col, n_words, n_by_3, n_by_2, n_by_1 (words scored by each order), score, mean_score."""
     spark = docs.sparkSession
     rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"))
-    ranges = max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
+    ranges = max(1, RANGES * int(spark.conf.get("spark.sql.shuffle.partitions")))
 
     def count_words(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         n = sum(len(Words(part)) for batch in batches for _, _, part in Texts.of(batch.column(0)).slices())
@@ -122,11 +130,12 @@ def scores(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", m
     def requests(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         edges = np.array([(k << 64) // ranges for k in range(ranges)], np.uint64)
         for number, held in blocks(batches):
-            *_, keys, counts = grams_of(Texts.of(joined(held).column("text")))
-            cuts = np.append(np.searchsorted(keys, edges), len(keys))
-            made = [(number, k, b - a, packed_keys(keys[a:b]), packed_counts(counts[a:b])) for k, (a, b) in enumerate(zip(cuts[:-1].tolist(), cuts[1:].tolist())) if b > a]
-            for x in made:
-                yield pa.RecordBatch.from_arrays([pa.array([v], k) for v, k in zip(x, (pa.int64(), pa.int32(), pa.int64(), pa.binary(), pa.binary()))], names=["block", "bucket", "n", "keys", "counts"])
+            g = Grams(Texts.of(joined(held).column("text")))
+            cuts = np.append(np.searchsorted(g.keys, edges), len(g.keys)).tolist()
+            made = [(k, b - a, packed_keys(g.keys[a:b]), packed_counts(g.counts[a:b])) for k, (a, b) in enumerate(zip(cuts[:-1], cuts[1:])) if b > a]
+            columns = [pa.array(list(v), k) for v, k in zip(zip(*made), (pa.int32(), pa.int64(), pa.binary(), pa.binary()))] if made else []
+            if made:
+                yield pa.RecordBatch.from_arrays([pa.array([number] * len(made)), *columns], names=["block", "bucket", "n", "keys", "counts"])
 
     def answers(key: tuple, pdf: pd.DataFrame) -> pd.DataFrame:
         parts = [unpacked_keys(k, n) for k, n in zip(pdf["keys"], pdf["n"])]
@@ -153,34 +162,30 @@ def scores(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", m
         if len(right) != 1:
             raise ValueError("the two readings of the documents differ")
         table = pa.ipc.open_stream(right["docs"].iloc[0]).read_all()
-        part = Texts.of(table.column("text"))
-        words, starts, every, keys, _ = grams_of(part)
+        g = Grams(Texts.of(table.column("text")))
         left = left.sort_values("bucket")
         counts = np.concatenate([np.zeros(0, np.int64), *(unpacked_counts(c, n) for c, n in zip(left["counts"], left["n"]))])
-        if len(counts) != len(keys):
+        if len(counts) != len(g.keys):
             raise ValueError("the two readings of the documents differ")
-        c = counts[places(keys, every)] if len(keys) else counts
-        n = len(words)
-        ends = np.cumsum([0, *(len(s) for s in starts)])
-        c1 = c[: ends[1]].astype(float)
-        of_order = np.ones(n, np.int64)
-        place = np.arange(n) - words.bounds[words.doc]
+        c = counts[places(g.keys, g.every)] if len(g.keys) else counts
+        n = int(g.bounds[-1])
+        c1, c2, c3 = (x.astype(float) for x in np.split(c, np.cumsum([len(s) for s in g.starts])[:-1]))
+        of_order = np.ones(n, np.int8)
+        place = np.arange(n) - np.repeat(g.bounds[:-1], np.diff(g.bounds))
         value = np.log(c1 / max(total, 1)) + np.log(backoff) * np.minimum(place, 2)
-        at, c2 = starts[1], c[ends[1] : ends[2]].astype(float)
         pair = np.zeros(n)
-        pair[at] = c2
+        pair[g.starts[1]] = c2
         use = c2 >= min_count
-        to = at[use] + 1
+        to = g.starts[1][use] + 1
         value[to] = np.log(c2[use] / c1[to - 1]) + np.log(backoff) * (place[to] >= 2)
         of_order[to] = 2
-        at, c3 = starts[2], c[ends[2] :].astype(float)
         use = c3 >= min_count
-        to = at[use] + 2
+        to = g.starts[2][use] + 2
         value[to] = np.log(c3[use] / pair[to - 2])
         of_order[to] = 3
-        out = {"id": table.column("id").to_pandas(types_mapper={pa.int64(): pd.Int64Dtype()}.get), "n_words": words.counts()}
-        out |= {f"n_by_{k}": sums_by((of_order == k).astype(np.int64), words.bounds) for k in (3, 2, 1)}
-        return pd.DataFrame(out | {"score": sums_by(value, words.bounds)})
+        out = {"id": table.column("id").to_pandas(types_mapper={pa.int64(): pd.Int64Dtype()}.get), "n_words": np.diff(g.bounds)}
+        out |= {f"n_by_{k}": sums_by((of_order == k).astype(np.int64), g.bounds) for k in (3, 2, 1)}
+        return pd.DataFrame(out | {"score": sums_by(value, g.bounds)})
 
     kinds = T.StructType([rows.schema["id"], *(T.StructField(k, T.LongType()) for k in ("n_words", "n_by_3", "n_by_2", "n_by_1")), T.StructField("score", T.DoubleType())])
     asked = rows.mapInArrow(requests, "block long, bucket int, n long, keys binary, counts binary")
