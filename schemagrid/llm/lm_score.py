@@ -8,7 +8,7 @@ Relations: (1) n-grams exploded from the documents, (2) counts of n-grams, parti
 (3) documents. 1 is grouped within blocks of documents, sent to the partition of its hash, summed
 to 2, joined back there, and the counts return to the block they came from, where they meet 3 and are
 summed by document. Each of these is a Spark shuffle on a key; the rows are packed, as arrays of sorted
-64-bit hashes of one block and one hash range, since one row for each n-gram would take many
+hashes (``KEY_BITS`` bits) of one block and one hash range, since one row for each n-gram would take many
 times the input. A block sends each of its n-grams once, however frequent, so no frequent n-gram
 makes a large group; ranges of hashes are equally full. The number of ranges is a multiple of the session's
 number of shuffle partitions, which grows with the input.
@@ -36,7 +36,7 @@ from . import common
 from .common import Texts, Words, ngram_hashes, sums_by
 from .decontamination import WORD_SQL
 
-MIN_COUNT, BACKOFF, BLOCK_BYTES, RANGES, ORDER = 2, 0.4, 6 << 20, 4, 3
+MIN_COUNT, BACKOFF, BLOCK_BYTES, RANGES, ORDER, KEY_BITS = 2, 0.4, 6 << 20, 4, 3, 56
 
 
 class Grams:
@@ -57,7 +57,7 @@ class Grams:
         none = [np.zeros(0, np.int32)]
         self.bounds = np.concatenate([[0], np.cumsum(np.concatenate(n_words or none))]).astype(np.int64)
         self.starts = [np.concatenate(x or none) for x in starts]
-        self.every = np.concatenate([g for x in keys for g in x] or [np.zeros(0, np.uint64)])
+        self.every = np.concatenate([g for x in keys for g in x] or [np.zeros(0, np.uint64)]) >> np.uint64(64 - KEY_BITS)
         ordered = np.sort(self.every)
         new = np.flatnonzero(np.concatenate([[True], ordered[1:] != ordered[:-1]])) if len(ordered) else np.zeros(0, np.int64)
         self.keys, self.counts = ordered[new], np.diff(new, append=len(ordered))
@@ -67,8 +67,8 @@ def places(keys: np.ndarray, values: np.ndarray) -> np.ndarray:
     """Where each value stands among the sorted different keys, which hold all of them; hashes are spread evenly."""
     bits = max(1, len(keys).bit_length())
     starts = np.zeros((1 << bits) + 1, np.int32)
-    np.cumsum(np.bincount((keys >> np.uint64(64 - bits)).astype(np.int64), minlength=1 << bits), out=starts[1:])
-    at = starts[(values >> np.uint64(64 - bits)).astype(np.int64)]
+    np.cumsum(np.bincount((keys >> np.uint64(KEY_BITS - bits)).astype(np.int64), minlength=1 << bits), out=starts[1:])
+    at = starts[(values >> np.uint64(KEY_BITS - bits)).astype(np.int64)]
     left = np.flatnonzero(keys[at] != values)
     while len(left):
         at[left] += 1
@@ -128,7 +128,7 @@ def scores(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", m
     total = rows.select("text").mapInArrow(count_words, "n long").agg(F.sum("n")).first()[0] or 0
 
     def requests(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        edges = np.array([(k << 64) // ranges for k in range(ranges)], np.uint64)
+        edges = np.array([(k << KEY_BITS) // ranges for k in range(ranges)], np.uint64)
         for number, held in blocks(batches):
             g = Grams(Texts.of(joined(held).column("text")))
             cuts = np.append(np.searchsorted(g.keys, edges), len(g.keys)).tolist()
