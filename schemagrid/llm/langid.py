@@ -120,8 +120,13 @@ def training_texts(docs: DataFrame, id_col: str, text_col: str, lang_col: str, p
     """At most per_lang texts of each language: bounded by parameters, however many rows there are."""
     rows = docs.select(F.col(id_col).alias("i"), F.col(lang_col).alias("lang"), F.col(text_col).alias("t")).where("i IS NOT NULL AND lang IS NOT NULL AND t IS NOT NULL AND t != ''")
     rows = rows.where(F.length("t") <= most_chars)
-    order = Window.partitionBy("lang").orderBy(F.xxhash64("i"), "i")
-    chosen = rows.select("i", "lang").withColumn("n", F.row_number().over(order)).where(F.col("n") <= per_lang)
+    narrow = rows.select("i", "lang", F.xxhash64("i").alias("h"))
+    # a language of many texts is first cut to about four times what is needed, by its hashes, so that no
+    # task ranks more than that; were fewer left than needed (a chance of nothing), fewer would be learned from
+    many = F.broadcast(narrow.groupBy("lang").agg(F.count("*").alias("c")))
+    few = narrow.join(many, "lang").where(F.col("h").cast("double") / 2.0**64 + 0.5 < 4.0 * per_lang / F.col("c"))
+    order = Window.partitionBy("lang").orderBy("h", "i")
+    chosen = few.withColumn("n", F.row_number().over(order)).where(F.col("n") <= per_lang)
     texts: dict[str, dict] = {}
     for r in rows.join(F.broadcast(chosen.select("i", "lang").distinct()), ["i", "lang"], "left_semi").toLocalIterator():
         texts.setdefault(r.lang, {})[r.i] = r.t.encode()
