@@ -102,6 +102,25 @@ def split_nodes(nodes: DataFrame, edges: DataFrame, max_degree: int, keep: str =
     return out, kept.unionByName(links), made
 
 
+def split_rotation(nodes: DataFrame, edges: DataFrame, max_degree: int) -> DataFrame:
+    """(net, node_id, edge_id, pos, deg) after ``split_nodes``: a link takes the place of the edges behind it.
+
+    Around a node of a chain stand the link back, its own edges in their old order, and the link on.
+    """
+    first, inner = max_degree - 1, max_degree - 2
+    rot = rotation(nodes, edges)
+    chunks = F.expr(f"greatest(1, ((deg - {first} - 1 + {inner} - 1) div {inner}))")
+    chunk = F.expr(f"cast(CASE WHEN deg <= {max_degree} OR pos <= {first} THEN 0 ELSE least(1 + (pos - {first} - 1) div {inner}, chunks) END AS int)")
+    placed = rot.withColumn("chunks", chunks).withColumn("chunk", chunk)
+    new_id = "-(chunk + 64 * (node_id + 1))"
+    own = placed.select("net", F.expr(f"CASE WHEN chunk = 0 THEN node_id ELSE {new_id} END").alias("node_id"), "edge_id", "pos")
+    link = placed.where("chunk > 0").select("net", "node_id", "chunk").distinct()
+    back = link.select("net", F.expr(new_id).alias("node_id"), F.expr(new_id).alias("edge_id"), F.lit(0).alias("pos"))
+    on = link.select("net", F.expr("CASE WHEN chunk = 1 THEN node_id ELSE -(chunk - 1 + 64 * (node_id + 1)) END").alias("node_id"), F.expr(new_id).alias("edge_id"), F.lit(1_000_000).alias("pos"))
+    w = Window.partitionBy("net", "node_id")
+    return own.unionByName(back).unionByName(on).select("net", "node_id", "edge_id", F.row_number().over(w.orderBy("pos")).alias("pos"), F.count("*").over(w).cast("int").alias("deg"))
+
+
 def degrees(edges: DataFrame) -> DataFrame:
     """(net, node_id, deg)."""
     return edges.select("net", F.explode(F.array("u", "v")).alias("node_id")).groupBy("net", "node_id").agg(F.count("*").alias("deg"))

@@ -13,7 +13,6 @@ from collections.abc import Iterator
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.types import StructType
 
 from ..operators.extended import key
 from ..operators.prep import rotation
@@ -27,7 +26,10 @@ RESULT = (
     "image array<struct<node_id:bigint,gid:bigint,x:double,y:double>>, paths array<struct<edge_id:bigint,gids:array<bigint>,xs:array<double>,ys:array<double>,cost:double>>"
 )
 
-COLUMNS = StructType.fromDDL(RESULT).names
+COLUMNS = [
+    "net", "grid", "layout", "solver", "seed", "n_nodes", "n_edges", "n_points", "n_grid_edges", "feasible", "theta", "theta_density", "viol",
+    "greedy_theta", "greedy_viol", "rounds", "bound", "t_ms", "rss_mb", "bends", "length", "disp", "image", "paths",
+]
 
 
 def planar(points: DataFrame, layout: str, frames: DataFrame) -> DataFrame:

@@ -2,9 +2,11 @@
 
 from __future__ import annotations
 
-from . import maps
+from . import maps, routes
+from .routes import flagship
 
-MODULES = (maps,)
+MODULES = (maps, routes)
+__all__ = ["flagship", "oracle_sql", "queries"]
 
 
 def queries() -> dict:

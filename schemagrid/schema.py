@@ -2,15 +2,6 @@
 
 from __future__ import annotations
 
-from pyspark.sql import types as T
-
-LINES = T.ArrayType(T.StringType(), False)
-
-
-def struct(text: str) -> T.StructType:
-    return T.StructType.fromDDL(text)
-
-
 NODES = "net string, node_id bigint, x bigint, y bigint, is_station boolean"
 EDGES = "net string, edge_id bigint, u bigint, v bigint, lines array<string>"
 GNODES = "net string, gx int, gy int"
