@@ -2,10 +2,10 @@
 
 from __future__ import annotations
 
-from . import maps, routes
+from . import maps, ops, routes
 from .routes import flagship
 
-MODULES = (maps, routes)
+MODULES = (maps, routes, ops)
 __all__ = ["flagship", "oracle_sql", "queries"]
 
 
