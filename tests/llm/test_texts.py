@@ -23,8 +23,8 @@ def test_words_and_hashes():
     assert [[b.decode() for b in w.words(a, b)] for a, b in zip(w.bounds, w.bounds[1:])] == [brute_words(t) for t in texts]
     h = w.hashes()
     assert h[0] == h[2] and h[1] == h[-1] and len(set(h.tolist())) == 4
-    assert len(ngram_hashes(h, 7)) == 1 and len(ngram_hashes(h, 8)) == 0
-    assert HashSet(h[:2]).where(h).tolist() == [0, 1, 2, 6]
+    assert len(ngram_hashes(h, 6)) == 1 and len(ngram_hashes(h, 7)) == 0
+    assert HashSet(h[:2]).where(h).tolist() == [0, 1, 2, 5]
 
 
 def test_spliced_counts_are_exact():
