@@ -18,6 +18,21 @@ def draw(results: DataFrame, edges: DataFrame, merge: bool = True) -> DataFrame:
     return out.withColumn("poly", F.expr(MERGED)) if merge else out
 
 
+def with_arcs(drawing: DataFrame, centres: DataFrame, steps: int = 6) -> DataFrame:
+    """Drawings with each segment along a ring bent into an arc of ``steps`` parts; centres: (net, ox, oy).
+
+    A segment lies along a ring if both of its ends are equally far from the centre; it goes the shorter way round.
+    To be used on drawings that are not merged (``draw(..., merge=False)``), where each segment is one grid edge.
+    """
+    r = lambda p: f"sqrt(power({p}.x - ox, 2) + power({p}.y - oy, 2))"
+    t = lambda p: f"atan2({p}.y - oy, {p}.x - ox)"
+    turn = f"(pmod({t('poly[i + 1]')} - {t('poly[i]')} + 3 * pi(), 2 * pi()) - pi())"
+    arc = f"transform(sequence(0, {steps - 1}), k -> struct(round(ox + {r('poly[i]')} * cos({t('poly[i]')} + k * {turn} / {steps}), 6) AS x, round(oy + {r('poly[i]')} * sin({t('poly[i]')} + k * {turn} / {steps}), 6) AS y))"
+    ring = f"abs({r('poly[i]')} - {r('poly[i + 1]')}) < 1e-4 AND {r('poly[i]')} > 1e-4"
+    parts = f"flatten(transform(sequence(0, size(poly) - 2), i -> CASE WHEN {ring} THEN {arc} ELSE array(struct(poly[i].x AS x, poly[i].y AS y)) END))"
+    return drawing.join(F.broadcast(centres), "net").withColumn("poly", F.expr(f"concat({parts}, array(element_at(poly, -1)))")).select(*drawing.columns)
+
+
 def reinsert_contracted(drawing: DataFrame, contracted: DataFrame) -> DataFrame:
     """(net, grid, solver, edge_id, node_id, x, y): contracted nodes at equal distances along the polyline.
 

@@ -88,6 +88,14 @@ def convex_hull(points: DataFrame) -> DataFrame:
     return points.select("net", "x", "y").mapInPandas(partial, kind).groupBy("net").applyInPandas(final, kind)
 
 
+def in_hull(points: DataFrame, hull: DataFrame) -> DataFrame:
+    """Points (net, x, y) on or within the hull (net, k, x, y) of their net: left of no side's right hand."""
+    w = Window.partitionBy("net").orderBy("k")
+    sides = hull.select("net", F.col("x").alias("x1"), F.col("y").alias("y1"), F.coalesce(F.lead("x").over(w), F.first("x").over(w)).alias("x2"), F.coalesce(F.lead("y").over(w), F.first("y").over(w)).alias("y2"))
+    out = points.alias("p").join(sides.alias("s"), F.expr("p.net = s.net AND (x2 - x1) * (p.y - y1) - (y2 - y1) * (p.x - x1) < 0"), "left_anti")
+    return out.join(hull.select("net").distinct(), "net", "left_semi")
+
+
 def padded_points(nodes: DataFrame, frames: DataFrame, pad_cells: int = 1) -> DataFrame:
     """Each node moved by the padding to its four sides."""
     r = F.col("d") * pad_cells
@@ -238,13 +246,21 @@ def triangular_edges(points: DataFrame) -> DataFrame:
     return e.join(points.select("net", F.col("gx").alias("bx"), F.col("gy").alias("by")), ["net", "bx", "by"], "left_semi").select("net", "ax", "ay", "bx", "by", "dir", "span")
 
 
-def orthoradial_frame(nodes: DataFrame, edges: DataFrame, frames: DataFrame) -> DataFrame:
-    """(net, d, cx, cy, rings): centred on the node of the highest degree (the least id of several), covering the frame."""
+def orthoradial_frame(nodes: DataFrame, edges: DataFrame, frames: DataFrame, inner_radius: str = "d") -> DataFrame:
+    """(net, d, cx, cy, rings): centred on the node of the highest degree (the least id of several), covering the frame.
+
+    With ``inner_radius='d'`` ring segments are at least pi/4 of a cell long. With ``'4d/pi'`` rings lie 4/pi
+    cells apart, which makes every segment at least one cell long; d is then that distance, rounded up.
+    """
     w = Window.partitionBy("net").orderBy(F.desc("deg"), "node_id")
     centre = degrees(edges).withColumn("k", F.row_number().over(w)).where("k = 1").select("net", "node_id")
+    if inner_radius not in ("d", "4d/pi"):
+        raise ValueError(inner_radius)
     at = nodes.join(centre, ["net", "node_id"]).select("net", F.col("x").alias("cx"), F.col("y").alias("cy")).join(frames, "net")
+    wide = F.ceil(F.col("d") * 4 / F.pi()).cast("bigint") if inner_radius == "4d/pi" else F.col("d")
+    at = at.withColumn("ring", wide)
     far = "greatest(cx - x0, x0 + cols * d - cx) * greatest(cx - x0, x0 + cols * d - cx) + greatest(cy - y0, y0 + rows * d - cy) * greatest(cy - y0, y0 + rows * d - cy)"
-    return at.select("net", "d", "cx", "cy", F.expr(f"cast(ceil(sqrt(cast({far} AS double)) / d) AS int)").alias("rings"))
+    return at.select("net", F.col("ring").alias("d"), "cx", "cy", F.expr(f"cast(ceil(sqrt(cast({far} AS double)) / ring) AS int)").alias("rings"))
 
 
 def slots(b: int, doubling: bool, ring: str = "gx") -> str:

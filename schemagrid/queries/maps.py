@@ -27,6 +27,12 @@ def text(c: str):
     return F.concat_ws(",", c).alias("lines")
 
 
+RINGS = """
+deg AS (SELECT net, node_id, count(*) AS k FROM (SELECT net, unnest([u, v]) AS node_id FROM edges) GROUP BY ALL),
+cen AS (SELECT net, node_id FROM (SELECT *, row_number() OVER (PARTITION BY net ORDER BY k DESC, node_id) AS i FROM deg) WHERE i = 1),
+orf AS (SELECT net, d, x AS cx, y AS cy, ceil(sqrt((greatest(x - x0, x0 + cols * d - x) ** 2 + greatest(y - y0, y0 + rows * d - y) ** 2)::DOUBLE) / d)::BIGINT AS rings FROM cen JOIN sp USING (net, node_id)),
+ring AS (SELECT net, rings, r, {slots} AS n FROM (SELECT net, rings, unnest(range(1, rings + 1)) AS r FROM orf))"""
+
 # --- networks -----------------------------------------------------------------------------------
 
 for _net in NETS:
@@ -174,6 +180,23 @@ def saturation_sql() -> str:
 
 
 query("ohg_saturation_3pt", saturation_sql())(saturation)
+
+
+def net_saturation(spark, sf_dir):
+    """Points of each net's Hanan grid after 1 to 3 iterations, and of the full lattice."""
+    b = base(spark, sf_dir)
+    snapped = prep.snap(b.nodes, b.frames)
+    parts = [(b.grid(f"ohg{k}")[0] if k < 3 else grids.hanan_grid(snapped, b.frames, 3)[0]).groupBy("net").agg(F.lit(k).alias("k"), F.count("*").alias("n")) for k in (1, 2, 3)]
+    return networks.union([*parts, b.frames.select("net", F.lit(0).alias("k"), F.expr("(cols + 1) * (rows + 1)").alias("n"))])
+
+
+query("ohg_saturation_nets", sql.base("SELECT net, 1 AS k, count(*) AS n FROM gp1 GROUP BY net UNION ALL SELECT net, 2, count(*) FROM gp2 GROUP BY net UNION ALL SELECT net, 3, count(*) FROM gp GROUP BY net UNION ALL SELECT net, 0, (cols + 1) * (rows + 1) FROM fr", "\n" + sql.hanan_ctes(3)))(net_saturation)
+query("in_hull_all", sql.base("SELECT net, node_id FROM nodes"))(
+    lambda s, d: (lambda b: grids.in_hull(b.nodes, grids.convex_hull(grids.padded_points(b.nodes, b.frames))).select("net", "node_id"))(base(s, d))
+)
+query("ortho_frame_wide", sql.base("SELECT net, ceil(d * 4 / pi())::BIGINT AS d, cx, cy, ceil(sqrt((greatest(cx - x0, x0 + cols * fr.d - cx) ** 2 + greatest(cy - y0, y0 + rows * fr.d - cy) ** 2)::DOUBLE) / ceil(fr.d * 4 / pi()))::BIGINT AS rings FROM orf JOIN fr USING (net, d)", RINGS.format(slots="8")))(
+    lambda s, d: (lambda b: grids.orthoradial_frame(b.nodes, b.edges, b.frames, "4d/pi").select("net", "d", "cx", "cy", F.col("rings").cast("bigint")))(base(s, d))
+)
 query("grid_subset_check", sql.base("SELECT net, g.grid, 0::BIGINT AS n_outside FROM fr, (VALUES ('hull'), ('ohg1'), ('ohg2')) g(grid)"))(
     lambda s, d: (lambda b: networks.union([b.frames.select("net").join(b.grid(g)[0].exceptAll(b.grid("full")[0]).groupBy("net").agg(F.count("*").alias("k")), "net", "left").select("net", F.lit(g).alias("grid"), F.coalesce("k", F.lit(0)).alias("n_outside")) for g in ("hull", "ohg1", "ohg2")]))(base(s, d))
 )
@@ -184,11 +207,6 @@ query("tri_nodes", sql.base("SELECT net, q::BIGINT AS gx, r::BIGINT AS gy FROM t
 query("tri_edges", sql.base('SELECT a.net, a.q::BIGINT AS ax, a.r::BIGINT AS ay, b.q::BIGINT AS bx, b.r::BIGINT AS "by", s.dir::BIGINT AS dir, 1::BIGINT AS span FROM tp a, (VALUES (0, 1, 0), (1, 0, 1), (2, -1, 1)) s(dir, dx, dy) JOIN tp b ON b.net = a.net AND b.q = a.q + dx AND b.r = a.r + dy', TRI))(
     lambda s, d: grids.triangular_edges(grids.triangular_nodes(base(s, d).frames)).select("net", *big(*EDGE_COLS))
 )
-RINGS = """
-deg AS (SELECT net, node_id, count(*) AS k FROM (SELECT net, unnest([u, v]) AS node_id FROM edges) GROUP BY ALL),
-cen AS (SELECT net, node_id FROM (SELECT *, row_number() OVER (PARTITION BY net ORDER BY k DESC, node_id) AS i FROM deg) WHERE i = 1),
-orf AS (SELECT net, d, x AS cx, y AS cy, ceil(sqrt((greatest(x - x0, x0 + cols * d - x) ** 2 + greatest(y - y0, y0 + rows * d - y) ** 2)::DOUBLE) / d)::BIGINT AS rings FROM cen JOIN sp USING (net, node_id)),
-ring AS (SELECT net, rings, r, {slots} AS n FROM (SELECT net, rings, unnest(range(1, rings + 1)) AS r FROM orf))"""
 FIXED, DOUBLED = RINGS.format(slots="8"), RINGS.format(slots="8 * (1 << (length(bin(r)) - 1))")
 ortho_frame = lambda s, d: (lambda b: grids.orthoradial_frame(b.nodes, b.edges, b.frames))(base(s, d))
 query("ortho_frame", sql.base("SELECT net, d, cx, cy, rings FROM orf", FIXED))(lambda s, d: ortho_frame(s, d).select("net", "d", "cx", "cy", F.col("rings").cast("bigint")))

@@ -47,10 +47,10 @@ def asof(spark, sf_dir):
     """The last earlier purchase of the same user at each click, by one window over both kinds."""
     e = table(spark, sf_dir, "events").where("event_type IN ('click', 'purchase')").select("user_id", "ts", "event_id", "event_type")
     w = Window.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(Window.unboundedPreceding, -1)
-    return e.withColumn("last_purchase", F.last(F.when(F.col("event_type") == "purchase", F.col("event_id")), ignorenulls=True).over(w)).where("event_type = 'click'").select("user_id", "event_id", "last_purchase")
+    return e.withColumn("last_purchase", F.last(F.when(F.col("event_type") == "purchase", F.col("event_id")), ignorenulls=True).over(w)).where("event_type = 'click'").select("user_id", "event_id", F.coalesce("last_purchase", F.lit(-1)).alias("last_purchase"))
 
 
-query("op_asof_events", "SELECT c.user_id, c.event_id, (SELECT arg_max(p.event_id, (p.ts, p.event_id)) FROM events p WHERE p.user_id = c.user_id AND p.event_type = 'purchase' AND (p.ts, p.event_id) < (c.ts, c.event_id)) AS last_purchase FROM events c WHERE c.event_type = 'click'")(asof)
+query("op_asof_events", "SELECT c.user_id, c.event_id, coalesce((SELECT arg_max(p.event_id, (p.ts, p.event_id)) FROM events p WHERE p.user_id = c.user_id AND p.event_type = 'purchase' AND (p.ts, p.event_id) < (c.ts, c.event_id)), -1) AS last_purchase FROM events c WHERE c.event_type = 'click'")(asof)
 
 
 def interval_leaf(spark, sf_dir):
@@ -65,11 +65,11 @@ def interval_leaf(spark, sf_dir):
 query("op_interval_leaf", sql.grid("quadtree", "SELECT sp.net, node_id, s AS side FROM sp JOIN leaf ON leaf.net = sp.net AND (sp.x - x0) >= leaf.x * d AND (sp.x - x0) < (leaf.x + s) * d AND (sp.y - y0) >= leaf.y * d AND (sp.y - y0) < (leaf.y + s) * d"))(interval_leaf)
 TRADE_SQL = "trade AS (SELECT least(c_nationkey, s_nationkey) AS a, greatest(c_nationkey, s_nationkey) AS b, c_mktsegment AS segment, sum(l_quantity)::BIGINT AS qty FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN supplier ON l_suppkey = s_suppkey GROUP BY 1, 2, 3)"
 for _kind in ("rollup", "cube"):
-    query(f"op_{_kind}_trade", f"WITH {TRADE_SQL} SELECT a, segment, sum(qty)::BIGINT AS qty, count(*) AS n FROM trade GROUP BY {_kind.upper()} (a, segment)")(
-        lambda s, d, k=_kind: getattr(networks.trade(s, d), k)("a", "segment").agg(F.sum("qty").alias("qty"), F.count("*").alias("n"))
+    query(f"op_{_kind}_trade", f"WITH {TRADE_SQL} SELECT coalesce(a, -1) AS a, coalesce(segment, 'all') AS segment, sum(qty)::BIGINT AS qty, count(*) AS n FROM trade GROUP BY {_kind.upper()} (a, segment)")(
+        lambda s, d, k=_kind: getattr(networks.trade(s, d), k)("a", "segment").agg(F.sum("qty").alias("qty"), F.count("*").alias("n")).na.fill({"a": -1, "segment": "all"})
     )
-query("op_grouping_sets_trade", f"WITH {TRADE_SQL} SELECT a, b, segment, grouping(a, b, segment)::BIGINT AS g, sum(qty)::BIGINT AS qty FROM trade GROUP BY GROUPING SETS ((a, b), (segment), ())")(
-    lambda s, d: networks.trade(s, d).groupingSets([[F.col("a"), F.col("b")], [F.col("segment")], []], F.col("a"), F.col("b"), F.col("segment")).agg(F.grouping_id().cast("bigint").alias("g"), F.sum("qty").alias("qty"))
+query("op_grouping_sets_trade", f"WITH {TRADE_SQL} SELECT coalesce(a, -1) AS a, coalesce(b, -1) AS b, coalesce(segment, 'all') AS segment, grouping(a, b, segment)::BIGINT AS g, sum(qty)::BIGINT AS qty FROM trade GROUP BY GROUPING SETS ((a, b), (segment), ())")(
+    lambda s, d: networks.trade(s, d).groupingSets([[F.col("a"), F.col("b")], [F.col("segment")], []], F.col("a"), F.col("b"), F.col("segment")).agg(F.grouping_id().cast("bigint").alias("g"), F.sum("qty").alias("qty")).na.fill({"a": -1, "b": -1, "segment": "all"})
 )
 
 
@@ -85,10 +85,10 @@ query("op_pivot_events", "SELECT bucket, string_agg(n, ',' ORDER BY event_type)
 def frames_(spark, sf_dir):
     e = table(spark, sf_dir, "events").where("user_id < 30").select("user_id", "event_id", "ts", F.round(F.col("value") * 100).cast("bigint").alias("c"))
     w = Window.partitionBy("user_id").orderBy("ts", "event_id")
-    return e.select("user_id", "event_id", F.row_number().over(w).cast("bigint").alias("rn"), F.rank().over(Window.partitionBy("user_id").orderBy("c")).cast("bigint").alias("rk"), F.dense_rank().over(Window.partitionBy("user_id").orderBy("c")).cast("bigint").alias("dr"), F.ntile(4).over(w).cast("bigint").alias("nt"), F.lag("c").over(w).alias("lg"), F.lead("c").over(w).alias("ld"), F.sum("c").over(w.rowsBetween(-2, 0)).alias("s3"), F.sum("c").over(w.rowsBetween(Window.unboundedPreceding, 0)).alias("run"), F.first("c").over(w).alias("fst"), F.last("c").over(w.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)).alias("lst"))
+    return e.select("user_id", "event_id", F.row_number().over(w).cast("bigint").alias("rn"), F.rank().over(Window.partitionBy("user_id").orderBy("c")).cast("bigint").alias("rk"), F.dense_rank().over(Window.partitionBy("user_id").orderBy("c")).cast("bigint").alias("dr"), F.ntile(4).over(w).cast("bigint").alias("nt"), F.lag("c", 1, -1).over(w).alias("lg"), F.lead("c", 1, -1).over(w).alias("ld"), F.sum("c").over(w.rowsBetween(-2, 0)).alias("s3"), F.sum("c").over(w.rowsBetween(Window.unboundedPreceding, 0)).alias("run"), F.first("c").over(w).alias("fst"), F.last("c").over(w.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)).alias("lst"))
 
 
-query("op_window_frames", """SELECT user_id, event_id, row_number() OVER w AS rn, rank() OVER v AS rk, dense_rank() OVER v AS dr, ntile(4) OVER w AS nt, lag(c) OVER w AS lg, lead(c) OVER w AS ld,
+query("op_window_frames", """SELECT user_id, event_id, row_number() OVER w AS rn, rank() OVER v AS rk, dense_rank() OVER v AS dr, ntile(4) OVER w AS nt, lag(c, 1, -1) OVER w AS lg, lead(c, 1, -1) OVER w AS ld,
 (sum(c) OVER (w ROWS BETWEEN 2 PRECEDING AND CURRENT ROW))::BIGINT AS s3, (sum(c) OVER (w ROWS UNBOUNDED PRECEDING))::BIGINT AS run, first_value(c) OVER w AS fst, last_value(c) OVER (w ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS lst
 FROM (SELECT user_id, event_id, ts, round(value * 100)::BIGINT AS c FROM events WHERE user_id < 30) WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id), v AS (PARTITION BY user_id ORDER BY c)""")(frames_)
 query("op_topk_edges", sql.base("SELECT net, edge_id, len2 FROM (SELECT net, edge_id, (xu - xv) * (xu - xv) + (yu - yv) * (yu - yv) AS len2 FROM chain) ORDER BY len2 DESC, net, edge_id LIMIT 10"))(
