@@ -36,7 +36,7 @@ from . import common
 from .common import Texts, Words, ngram_hashes, sums_by
 from .decontamination import WORD_SQL
 
-MIN_COUNT, BACKOFF, BLOCK_BYTES, RANGES, ORDER, KEY_BITS = 2, 0.4, 6 << 20, 4, 3, 56
+MIN_COUNT, BACKOFF, BLOCK_BYTES, RANGES, ORDER, KEY_BITS = 2, 0.4, 5 << 20, 8, 3, 56
 
 
 class Grams:
