@@ -8,7 +8,6 @@ cut, so memory follows the longest document and not the partition.
 from __future__ import annotations
 
 import contextlib
-import hashlib
 import tempfile
 from collections.abc import Callable, Iterator
 
@@ -40,16 +39,6 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def crc32_of(ids: np.ndarray) -> np.ndarray:
-    import zlib
-
-    return np.fromiter((zlib.crc32(str(x).encode()) for x in ids), np.int64, len(ids))
-
-
-def sha256(text: str) -> str:
-    return hashlib.sha256(text.encode()).hexdigest()
-
-
 class Texts:
     """The bytes of some documents, one after the other; a null is an empty text."""
 
@@ -166,10 +155,7 @@ class Words:
             return mixed((sums[self.end] - sums[self.start]) * inverse[self.start])
 
 
-_POWERS: dict[int, np.ndarray] = {}
-
-
-def power_table(base: int, n: int, kept=None) -> np.ndarray:
+def power_table(base: int, n: int) -> np.ndarray:
     """1, base, base**2, ... modulo 2**64, at least n of them."""
     kept = power_table.__dict__.setdefault("kept", {})
     if base not in kept or len(kept[base]) < n:
@@ -267,14 +253,6 @@ def rewritten(
     return docs.mapInArrow(run, docs.schema)
 
 
-def driver_rows(df: DataFrame, most: int) -> list:
-    """Rows of a result whose size is bounded by design; more than ``most`` is an error, never a cut."""
-    rows = df.limit(most + 1).collect()
-    if len(rows) > most:
-        raise ValueError(f"more than {most} rows would go to the driver")
-    return rows
-
-
 @contextlib.contextmanager
 def quiet():
     with np.errstate(over="ignore", divide="ignore", invalid="ignore"):

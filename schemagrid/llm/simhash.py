@@ -28,7 +28,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -36,7 +36,6 @@ from . import common
 from .common import Texts
 
 TAU, SHINGLE, SEED, SAMPLE, MOST, FREE, BITS = 3, 3, 42, 4096, 20_000, 18, 64
-SHARDS = 8
 
 
 def fingerprint(text: bytes, n: int = SHINGLE, seed: int = SEED) -> int:
@@ -210,14 +209,11 @@ def links(nodes: DataFrame, *, tau: int = TAU, most: int = MOST, free: int = FRE
     n = nodes.count()
     chosen = plan(sample, n, tau)
 
-    def keyed(df: DataFrame, groups: list[tuple[int, list[int]]], had=None) -> DataFrame:
-        """Keys of each node; a key is (part, value), and after refinement also what it had before."""
+    def keyed(df: DataFrame, groups: list[tuple[int, list[int]]]) -> DataFrame:
+        """One row for each node, part and flip."""
         options = [F.struct(F.lit(signed(mask)).alias("mask"), F.lit(signed(flip)).alias("flip")) for mask, fl in groups for flip in fl]
         return df.withColumn("o", F.explode(F.array(*options)))
 
-    def hashed(mask_col, value_col):
-        return F.xxhash64(mask_col, value_col)
-
     keys = keyed(nodes.select("fp"), chosen).select(
         "fp",
         F.col("o.mask").alias("mask"),
@@ -225,7 +221,7 @@ def links(nodes: DataFrame, *, tau: int = TAU, most: int = MOST, free: int = FRE
     )
     out, level = [], 0
     while True:
-        keys = keys.withColumn("key", hashed(F.col("mask"), F.col("value")))
+        keys = keys.withColumn("key", F.xxhash64("mask", "value"))
         masks = {r.mask & (2**64 - 1) for r in keys.select("mask").distinct().collect()} if level else {m for m, _ in chosen}
         splittable = [signed(m) for m in masks if BITS - m.bit_count() > free]
         big = keys.where(F.col("mask").isin(splittable)).groupBy("key").count().where(F.col("count") > most).select("key") if splittable else None
@@ -318,8 +314,6 @@ def without_copies(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "
     key = F.coalesce(F.col(id_col), last)
     found = near_duplicates(docs.select(key.alias("id"), F.col(text_col).alias("text")), id_col="id", **options)
     stay = found.where("id = component_id").select(F.col("id").alias("__id")).distinct()
-    from pyspark.sql import Window
-
     one = docs.withColumn("__id", key).withColumn("__n", F.row_number().over(Window.partitionBy("__id").orderBy(F.length(text_col), text_col))).where("__n = 1")
     return one.join(stay, "__id", "left_semi").select(*[F.col(f"`{c}`") for c in docs.columns])
 

@@ -166,7 +166,7 @@ class Boosted:
             q = 1 / (1 + np.exp(-margin))
             tree, leaf = self.grown(binned, y - q, q * (1 - q))
             self.trees.append(tree)
-            margin += tree[3][leaf]
+            margin += tree[2][leaf]
 
     def grown(self, binned: np.ndarray, g: np.ndarray, h: np.ndarray):
         """A full tree of DEPTH levels: feature and bin of each inner node, values of the leaves."""
@@ -190,12 +190,12 @@ class Boosted:
                 feature[at], cut[at] = f, k[better]
             node = 2 * node + (binned[np.arange(len(g)), feature[width - 1 + node]] > cut[width - 1 + node])
         gs, hs = np.bincount(node, g, 2**DEPTH), np.bincount(node, h, 2**DEPTH)
-        return (feature, cut, None, RATE * gs / (hs + 1)), node
+        return (feature, cut, RATE * gs / (hs + 1)), node
 
     def margin(self, x: np.ndarray) -> np.ndarray:
         binned = np.stack([np.searchsorted(e, c, "left") for e, c in zip(self.edges, x.T)], 1)
         out, rows = np.full(len(x), self.base), np.arange(len(x))
-        for feature, cut, _, value in self.trees:
+        for feature, cut, value in self.trees:
             node = np.zeros(len(x), np.int64)
             for level in range(DEPTH):
                 at = 2**level - 1 + node
