@@ -30,7 +30,7 @@ from pyspark.sql import types as T
 from . import common
 from .common import HashSet, Texts, Words, ngram_hashes
 
-SPAN, K, BLOCK_WORDS = 10, 5, 20_000_000
+SPAN, K, BLOCK_WORDS = 10, 5, 2_000_000
 
 
 def winnowed(hashes: np.ndarray, group: np.ndarray, size: int) -> np.ndarray:
