@@ -87,13 +87,15 @@ class Grader:
             ):
                 both, n = np.unique((doc.astype(np.int64) << 32) | (key + shift), return_counts=True)
                 d = both >> 32
-                rows.append(d + first)
-                columns.append(both & 0xFFFFFFFF)
-                values.append(scale * n / size[d])
-            rows.append(np.arange(len(batch)) + first)
-            columns.append(np.full(len(batch), REPEAT_KEY))
-            values.append(REPEAT_SCALE * repeats(words))
+                rows.append((d + first).astype(np.int32))
+                columns.append((both & 0xFFFFFFFF).astype(np.int32))
+                values.append((scale * n / size[d]).astype(np.float32))
+            rows.append(np.arange(first, first + len(batch), dtype=np.int32))
+            columns.append(np.full(len(batch), REPEAT_KEY, np.int32))
+            values.append((REPEAT_SCALE * repeats(words)).astype(np.float32))
         row, value = np.concatenate(rows), np.concatenate(values)
+        rows.clear()
+        values.clear()
         used, column = np.unique(np.concatenate(columns), return_inverse=True)
         n, k = len(texts), len(self.levels)
         share = np.clip(np.cumsum(np.bincount(level, minlength=k))[:-1] / n, 1e-3, 1 - 1e-3)
