@@ -14,7 +14,7 @@ import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
-from schemagrid.llm import common, decontamination, packing, pii, quality, simhash
+from schemagrid.llm import common, decontamination, packing, pii, quality, simhash, token_counts
 
 
 def grade(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -39,8 +39,10 @@ def mask(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pieces of all documents with their bins."""
-    return packing.packed(docs, packing.word_lengths())
+    """Pieces of all documents, measured in tokens, with their bins."""
+    from schemagrid import _tokenizer_assets
+
+    return packing.packed(docs, packing.token_lengths(_tokenizer_assets.path(token_counts.MODEL)))
 
 
 STAGES = [("grade", grade), ("deduplicate", deduplicate), ("decontaminate", decontaminate), ("mask", mask), ("pack", pack)]

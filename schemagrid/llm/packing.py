@@ -164,7 +164,7 @@ def word_lengths(end: int = 1) -> Callable:
 
 
 def token_lengths(model_path: str) -> Callable:
-    """Exact tokens of a text."""
+    """Exact tokens of a text, at least 1 for a text that is not empty."""
     from . import token_counts
 
     def make():
@@ -179,7 +179,7 @@ def token_lengths(model_path: str) -> Callable:
             for i, s in enumerate(strings):
                 if len(s) > token_counts.WHOLE:
                     n[i] = token_counts.spliced_count(s, spans)
-            return n
+            return np.maximum(n, [len(s) > 0 for s in strings])
 
         return lengths
 
@@ -187,4 +187,8 @@ def token_lengths(model_path: str) -> Callable:
 
 
 def op10(spark, sf_dir) -> DataFrame:
-    return packed(common.table(spark, sf_dir, "documents"), word_lengths())
+    from schemagrid import _tokenizer_assets
+
+    from . import token_counts
+
+    return packed(common.table(spark, sf_dir, "documents"), token_lengths(_tokenizer_assets.path(token_counts.MODEL)))

@@ -82,6 +82,25 @@ def test_packed_rows(spark):
     assert packing.packed(odd(spark), packing.token_lengths(MODEL)).count() >= odd(spark).count()
 
 
+def test_registered_packing_measures_tokens(spark, tmp_path):
+    import sentencepiece
+
+    import corpus_pipeline
+
+    model = sentencepiece.SentencePieceProcessor(model_file=MODEL)
+    texts = {1: "!!! ??? ###", 2: "日本語の文章は続く" * 1500, 3: "plain words, and more", 4: " \n ", 5: "", 6: None}
+    docs = spark.createDataFrame([(i, t, None, None, None) for i, t in texts.items()], odd(spark).schema)
+    docs.write.parquet(f"{tmp_path}/documents.parquet")
+    want = {i: max(len(model.encode(t)), 1) if t else 0 for i, t in texts.items()}
+    for out in (packing.op10(spark, str(tmp_path)), dict(corpus_pipeline.STAGES)["pack"](spark, docs, str(tmp_path))):
+        got, by = out.collect(), Counter()
+        for x in got:
+            by[x.doc_id] += x.piece_tokens
+            assert x.n_tokens == want[x.doc_id] and (x.bin_id is None) == (x.n_tokens == 0)
+            assert x.bin_id is None or x.piece_tokens <= x.bin_tokens <= x.capacity <= 4096
+        assert dict(by) == want and sum(x.doc_id == 2 for x in got) > 1
+
+
 def brute_bits(train, text):
     """Code length by the definition, byte by byte."""
     low = lambda b: bytes(x + 32 if 65 <= x <= 90 else x for x in b)
