@@ -28,7 +28,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -294,12 +294,17 @@ def components(edges: DataFrame) -> DataFrame:
         before = state
 
 
+def rooted(nodes: DataFrame, *, tau: int = TAU, most: int = MOST) -> DataFrame:
+    """The nodes with the root of each one's component. nodes: fp, all different, and other columns."""
+    roots = components(links(nodes, tau=tau, most=most))
+    return nodes.join(roots, nodes.fp == roots.node, "left").select(*nodes.columns, F.coalesce("root", "fp").alias("root"))
+
+
 def near_duplicates(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", tau: int = TAU, most: int = MOST) -> DataFrame:
     """For each document row: its id, fp, component_id."""
     prints = common.cut(fingerprints(docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")), id_cols=("id",)))
     nodes = common.cut(prints.groupBy("fp").agg(F.min("id").alias("first_id")))
-    roots = components(links(nodes, tau=tau, most=most))
-    placed = nodes.join(roots, nodes.fp == roots.node, "left").select("fp", "first_id", F.coalesce("root", "fp").alias("root"))
+    placed = rooted(nodes, tau=tau, most=most)
     least = placed.groupBy("root").agg(F.min("first_id").alias("component_id"))
     by_fp = placed.join(least, "root").select("fp", "component_id")
     return prints.join(by_fp, "fp").select(F.col("id").alias(id_col), "fp", "component_id")
@@ -308,14 +313,18 @@ def near_duplicates(docs: DataFrame, *, id_col: str = "doc_id", text_col: str =
 def without_copies(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
     """One row of each component, the one with the least id, with all columns.
 
-    Rows without id stand behind all others: one of them stays only where its component has no id.
+    Rows without id stand behind all others; among rows of one id the shortest text stays, then the
+    one of the least hash. Rows of the same id, length and 64-bit hash of the text count as copies. Rows are
+    aggregated before they are dealt, so that many rows of one key or fingerprint are few rows in its task.
     """
-    last = F.lit(2**63 - 1)
-    key = F.coalesce(F.col(id_col), last)
-    found = near_duplicates(docs.select(key.alias("id"), F.col(text_col).alias("text")), id_col="id", **options)
-    stay = found.where("id = component_id").select(F.col("id").alias("__id")).distinct()
-    one = docs.withColumn("__id", key).withColumn("__n", F.row_number().over(Window.partitionBy("__id").orderBy(F.length(text_col), text_col))).where("__n = 1")
-    return one.join(stay, "__id", "left_semi").select(*[F.col(f"`{c}`") for c in docs.columns])
+    id_, text = F.col(f"`{id_col}`"), F.col(f"`{text_col}`")
+    made = {"none": id_.isNull(), "id": F.coalesce(id_, F.lit(0)), "n": F.coalesce(F.length(text), F.lit(-1)), "h": F.xxhash64(text)}
+    key, columns = list(made), [c.alias(k) for k, c in made.items()]
+    prints = fingerprints(docs.select(*columns, text.alias("text")), id_cols=tuple(key))
+    nodes = common.cut(prints.groupBy("fp").agg(F.min(F.struct(*key)).alias("first")))
+    stay = rooted(nodes, **options).groupBy("root").agg(F.min("first").alias("first")).select("first.*")
+    one = docs.select(*columns, F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row")).groupBy(*key).agg(F.first("row").alias("row"))
+    return one.join(stay, key, "left_semi").select("row.*")
 
 
 def op7(spark, sf_dir) -> DataFrame:

@@ -93,3 +93,12 @@ def test_only_rows_without_id(spark):
     df = spark.createDataFrame([(None, "a b c d", None, None, None), (None, "a b c d", None, None, None)], DOCS)
     assert [x.component_id for x in s.near_duplicates(df).collect()] == [None, None]
     assert s.without_copies(df).count() == 1
+
+
+def test_different_texts_of_one_key_stay(spark):
+    r = random.Random(3)
+    text = [" ".join(r.choice(WORDS) + str(r.randrange(1000)) for _ in range(60)) for _ in range(6)]
+    rows = [(None, text[0]), (None, text[1]), (None, text[1]), (7, text[2]), (7, text[3]), (3, text[3]), (9, text[4]), (None, text[4]), (2**63 - 1, text[5])]
+    docs = spark.createDataFrame([(i, t, None, None, None) for i, t in rows], DOCS)
+    got = sorted(((x.doc_id, x.text) for x in s.without_copies(docs).collect()), key=str)
+    assert got == sorted([rows[0], rows[1], rows[3], rows[5], rows[6], rows[8]], key=str)
