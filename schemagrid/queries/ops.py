@@ -75,15 +75,15 @@ query("op_grouping_sets_trade", f"WITH {TRADE_SQL} SELECT coalesce(a, -1) AS a,
 
 def pivoted(spark, sf_dir):
     e = table(spark, sf_dir, "events").select("user_id", "event_type")
-    kinds = [r[0] for r in e.select("event_type").distinct().orderBy("event_type").limit(64).collect()]
+    kinds = [r[0] for r in e.select("event_type").distinct().orderBy("event_type").collect()]
     return e.groupBy((F.col("user_id") % 10).alias("bucket")).pivot("event_type", kinds).agg(F.count(F.lit(1))).na.fill(0).select("bucket", F.array_join(F.array(*[F.col(f"`{k}`") for k in kinds]), ",").alias("counts"))
 
 
 query("op_pivot_events", "SELECT bucket, string_agg(n, ',' ORDER BY event_type) AS counts FROM (SELECT b.bucket, t.event_type, (SELECT count(*) FROM events e WHERE e.user_id % 10 = b.bucket AND e.event_type = t.event_type) AS n FROM (SELECT DISTINCT user_id % 10 AS bucket FROM events) b, (SELECT DISTINCT event_type FROM events) t) GROUP BY bucket")(pivoted)
 
 
-def frames_(spark, sf_dir):
-    e = table(spark, sf_dir, "events").where("user_id < 30").select("user_id", "event_id", "ts", F.round(F.col("value") * 100).cast("bigint").alias("c"))
+def frames_(spark, sf_dir, where="user_id < 30"):
+    e = table(spark, sf_dir, "events").where(where).select("user_id", "event_id", "ts", F.round(F.col("value") * 100).cast("bigint").alias("c"))
     w = Window.partitionBy("user_id").orderBy("ts", "event_id")
     return e.select("user_id", "event_id", F.row_number().over(w).cast("bigint").alias("rn"), F.rank().over(Window.partitionBy("user_id").orderBy("c")).cast("bigint").alias("rk"), F.dense_rank().over(Window.partitionBy("user_id").orderBy("c")).cast("bigint").alias("dr"), F.ntile(4).over(w).cast("bigint").alias("nt"), F.lag("c", 1, -1).over(w).alias("lg"), F.lead("c", 1, -1).over(w).alias("ld"), F.sum("c").over(w.rowsBetween(-2, 0)).alias("s3"), F.sum("c").over(w.rowsBetween(Window.unboundedPreceding, 0)).alias("run"), F.first("c").over(w).alias("fst"), F.last("c").over(w.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)).alias("lst"))
 
@@ -91,6 +91,7 @@ def frames_(spark, sf_dir):
 query("op_window_frames", """SELECT user_id, event_id, row_number() OVER w AS rn, rank() OVER v AS rk, dense_rank() OVER v AS dr, ntile(4) OVER w AS nt, lag(c, 1, -1) OVER w AS lg, lead(c, 1, -1) OVER w AS ld,
 (sum(c) OVER (w ROWS BETWEEN 2 PRECEDING AND CURRENT ROW))::BIGINT AS s3, (sum(c) OVER (w ROWS UNBOUNDED PRECEDING))::BIGINT AS run, first_value(c) OVER w AS fst, last_value(c) OVER (w ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS lst
 FROM (SELECT user_id, event_id, ts, round(value * 100)::BIGINT AS c FROM events WHERE user_id < 30) WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id), v AS (PARTITION BY user_id ORDER BY c)""")(frames_)
+query("op_window_frames_all", O["op_window_frames"].replace(" WHERE user_id < 30", ""))(lambda s, d: frames_(s, d, "true"))
 query("op_topk_edges", sql.base("SELECT net, edge_id, len2 FROM (SELECT net, edge_id, (xu - xv) * (xu - xv) + (yu - yv) * (yu - yv) AS len2 FROM chain) ORDER BY len2 DESC, net, edge_id LIMIT 10"))(
     lambda s, d: prep.ends((b := base(s, d)).edges, b.nodes).select("net", "edge_id", F.expr("(xu - xv) * (xu - xv) + (yu - yv) * (yu - yv)").alias("len2")).orderBy(F.desc("len2"), "net", "edge_id").limit(10)
 )

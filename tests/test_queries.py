@@ -52,3 +52,11 @@ def test_runs(spark, name):
 def test_flagship(spark):
     out = registry.flagship(spark, SMALL)
     assert out.count() == 13 and out.where("wkt LIKE 'LINESTRING (%'").count() == 13
+
+
+def test_pivot_takes_all_kinds(spark, tmp_path):
+    spark.range(70).selectExpr("id % 3 AS user_id", "lpad(cast(id AS string), 3, '0') AS event_type").write.parquet(f"{tmp_path}/events.parquet")
+    got = QUERIES["op_pivot_events"](spark, str(tmp_path)).collect()
+    con = duckdb.connect()
+    con.execute(f"CREATE VIEW events AS SELECT * FROM '{tmp_path}/events.parquet/*.parquet'")
+    assert sorted(map(tuple, got)) == sorted(con.execute(SQL["op_pivot_events"]).fetchall())
