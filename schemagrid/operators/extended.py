@@ -7,7 +7,7 @@ from itertools import product
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..schema import BEND_COSTS, LAYOUT_DEGREE
+from ..schema import BEND_COSTS, LAYOUT_DEGREE, RADIUS
 
 
 def key(x: str, y: str):
@@ -120,14 +120,17 @@ def w_inf(xedges: DataFrame) -> DataFrame:
     return xedges.groupBy("net").agg(F.round(1 + F.sum(F.abs("w")), 6).alias("w_inf"))
 
 
-def candidates(nodes: DataFrame, points: DataFrame, frames: DataFrame, radius: float = 2.0, w_disp: float = 1.0) -> DataFrame:
+def candidates(nodes: DataFrame, points: DataFrame, frames: DataFrame, radius: float = RADIUS, w_disp: float = 1.0) -> DataFrame:
     """(net, node_id, gx, gy, disp): grid points within ``radius`` cells of each node, and the displacement cost.
 
-    Points and nodes meet on tiles as wide as the radius; each node looks at nine of them.
+    Points and nodes meet on tiles as wide as the radius; each node looks at nine of them. Squared distances are integers, in
+    units of the nodes' positions, so that the radius cuts exactly.
     """
     tile = max(1, int(radius + 0.999))
-    at = nodes.join(frames, "net").select("net", "node_id", F.expr("(x - x0) / d").alias("px"), F.expr("(y - y0) / d").alias("py"))
-    look = at.select("*", F.explode(F.expr(f"sequence(cast(floor(px / {tile}) AS int) - 1, cast(floor(px / {tile}) AS int) + 1)")).alias("tx")).select("*", F.explode(F.expr(f"sequence(cast(floor(py / {tile}) AS int) - 1, cast(floor(py / {tile}) AS int) + 1)")).alias("ty"))
+    at = nodes.join(frames, "net").select("net", "node_id", "d", (F.col("x") - F.col("x0")).alias("rx"), (F.col("y") - F.col("y0")).alias("ry"))
+    near = lambda c: f"sequence(cast(floor({c} / (d * {tile})) AS int) - 1, cast(floor({c} / (d * {tile})) AS int) + 1)"
+    look = at.select("*", F.explode(F.expr(near("rx"))).alias("tx")).select("*", F.explode(F.expr(near("ry"))).alias("ty"))
     tiled = points.select("net", "gx", "gy", F.expr(f"cast(floor(gx / {tile}) AS int)").alias("tx"), F.expr(f"cast(floor(gy / {tile}) AS int)").alias("ty"))
-    dist = F.sqrt((F.col("gx") - F.col("px")) * (F.col("gx") - F.col("px")) + (F.col("gy") - F.col("py")) * (F.col("gy") - F.col("py")))
-    return look.join(tiled, ["net", "tx", "ty"]).withColumn("dist", dist).where(F.col("dist") <= radius).select("net", "node_id", "gx", "gy", F.round(F.col("dist") * w_disp, 6).alias("disp"))
+    far = F.expr("(gx * d - rx) * (gx * d - rx) + (gy * d - ry) * (gy * d - ry)")
+    found = look.join(tiled, ["net", "tx", "ty"]).withColumn("far", far).where(F.col("far") <= F.lit(radius * radius) * F.col("d") * F.col("d"))
+    return found.select("net", "node_id", "gx", "gy", F.round(F.sqrt(F.col("far").cast("double")) / F.col("d") * w_disp, 6).alias("disp"))

@@ -10,6 +10,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..schema import RADIUS
 from .extended import candidates, extended, grid_size, key
 from .prep import degrees, rotation
 
@@ -34,7 +35,7 @@ def ilp_sizes(params: DataFrame) -> DataFrame:
     return params.select("net", F.expr(" + ".join(f"({x})" for x in ROWS.values())).alias("n_rows"), F.expr("2 * m * xm + c + 2 * d3").alias("n_cols"))
 
 
-def model(nodes: DataFrame, edges: DataFrame, points: DataFrame, grid_edges: DataFrame, crossings: DataFrame, frames: DataFrame, radius: float = 2.0) -> tuple[DataFrame, DataFrame, DataFrame]:
+def model(nodes: DataFrame, edges: DataFrame, points: DataFrame, grid_edges: DataFrame, crossings: DataFrame, frames: DataFrame, radius: float = RADIUS) -> tuple[DataFrame, DataFrame, DataFrame]:
     """(cols, rows, coefs) of the program of each net: (net, col, obj), (net, row, sense, rhs), (net, row, col, a).
 
     The product of input edges and extended edges is made by joining on the net; it is meant for small nets, sizes of

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 
@@ -52,22 +52,69 @@ def wrong_ends(results: DataFrame, edges: DataFrame) -> DataFrame:
     return p.where("gids[0] != gu OR element_at(gids, -1) != gv")
 
 
-def broken_order(results: DataFrame, around: DataFrame, angle: bool = True) -> DataFrame:
-    """Nodes of three edges or more around which the paths do not stand in the input's order, up to a turn.
+def leaving(results: DataFrame, edges: DataFrame) -> DataFrame:
+    """(.., node_id, edge_id, t): the direction in the plane in which each path leaves the node at either of its ends."""
+    run = ["net", "grid", "solver", "seed"]
+    p = results.select(*run, F.inline("paths")).join(edges.select("net", "edge_id", "u", "v"), ["net", "edge_id"])
+    first = F.atan2(F.col("ys")[1] - F.col("ys")[0], F.col("xs")[1] - F.col("xs")[0])
+    last = F.atan2(F.element_at("ys", -2) - F.element_at("ys", -1), F.element_at("xs", -2) - F.element_at("xs", -1))
+    return p.select(*run, "edge_id", F.inline(F.array(F.struct(F.col("u").alias("node_id"), F.round(first, 6).alias("t")), F.struct(F.col("v").alias("node_id"), F.round(last, 6).alias("t")))))
+
+
+def broken_order(results: DataFrame, around: DataFrame, edges: DataFrame) -> DataFrame:
+    """Nodes around which the paths do not stand in the input's order, up to a turn; two paths must only leave apart.
 
     Compared by the directions in the plane in which the paths leave; going once round makes exactly one descent.
     """
-    ends = results.select("net", "grid", "solver", "seed", F.inline("paths"))
-    half = ends.select("net", "grid", "solver", "seed", "edge_id", F.inline(F.array(
-        F.struct(F.col("gids")[0].alias("gid"), F.atan2(F.col("ys")[1] - F.col("ys")[0], F.col("xs")[1] - F.col("xs")[0]).alias("t")),
-        F.struct(F.element_at("gids", -1).alias("gid"), F.atan2(F.element_at("ys", -2) - F.element_at("ys", -1), F.element_at("xs", -2) - F.element_at("xs", -1)).alias("t")))))
-    at = image_nodes(results).select("net", "grid", "solver", "seed", "node_id", "gid")
-    rows = half.join(at, ["net", "grid", "solver", "seed", "gid"]).join(around.select("net", "node_id", "edge_id", "pos"), ["net", "node_id", "edge_id"])
-    ring = rows.groupBy("net", "grid", "solver", "seed", "node_id").agg(F.array_sort(F.collect_list(F.struct("pos", F.round("t", 6).alias("t")))).alias("r")).where("size(r) >= 3")
+    rows = leaving(results, edges).join(around.select("net", "node_id", "edge_id", "pos"), ["net", "node_id", "edge_id"])
+    ring = rows.groupBy("net", "grid", "solver", "seed", "node_id").agg(F.array_sort(F.collect_list(F.struct("pos", "t"))).alias("r")).where("size(r) >= 2")
     drops = F.expr("size(filter(transform(r, (x, i) -> x.t >= r[(i + 1) % size(r)].t), x -> x))")
     return ring.where(drops != 1)
 
 
+def recounted_violations(results: DataFrame, around: DataFrame, edges: DataFrame, crossings: DataFrame | None = None) -> DataFrame:
+    """(net, grid, solver, seed, bad): points and grid edges used more than once, crossing pairs in use, broken orders.
+
+    crossings: (net, grid, l1, h1, l2, h2), pairs of grid edges by the ids of their ends, the smaller first.
+    """
+    run = ["net", "grid", "solver", "seed"]
+    inner = image_paths(results).select(*run, F.explode(F.expr("slice(gids, 2, greatest(size(gids) - 2, 0))")).alias("gid"))
+    points = inner.unionByName(image_nodes(results).select(*run, "gid")).groupBy(*run, "gid").agg((F.count("*") - 1).alias("bad"))
+    steps = path_steps(results).select(*run, F.least("a", "b").alias("l"), F.greatest("a", "b").alias("h"))
+    used = steps.groupBy(*run, "l", "h").agg((F.count("*") - 1).alias("bad"))
+    bad = points.select(*run, "bad").unionByName(used.select(*run, "bad")).unionByName(broken_order(results, around, edges).select(*run, F.lit(1).cast("bigint").alias("bad")))
+    if crossings is not None:
+        one, two = (used.select(*run, F.col("l").alias(f"l{k}"), F.col("h").alias(f"h{k}")) for k in (1, 2))
+        bad = bad.unionByName(crossings.join(one, ["net", "grid", "l1", "h1"]).join(two, [*run, "l2", "h2"]).select(*run, F.lit(1).cast("bigint").alias("bad")))
+    return results.select(*run).join(bad.groupBy(*run).agg(F.sum("bad").alias("bad")), run, "left").select(*run, F.coalesce("bad", F.lit(0)).alias("bad"))
+
+
+def recounted_cost(results: DataFrame, grid_rows: DataFrame, placed: DataFrame, ports: int, bends: tuple[float, ...], w_disp: float = 1.0) -> DataFrame:
+    """(net, grid, solver, seed, cost): weights and bends of all paths and the displacements, from the grid's rows and the nodes' positions.
+
+    grid_rows: (net, grid, a, pa, b, pb, w); placed: (net, node_id, px, py) in cells. Null if a path or an image is missing.
+    """
+    run = ["net", "grid", "solver", "seed"]
+    back = grid_rows.select("net", "grid", F.col("b").alias("a"), F.col("pb").alias("pa"), F.col("a").alias("b"), F.col("pa").alias("pb"), "w")
+    both = grid_rows.select("net", "grid", "a", "pa", "b", "pb", "w").unionByName(back)
+    w = Window.partitionBy(*run, "edge_id").orderBy("k")
+    s = path_steps(results).join(both, ["net", "grid", "a", "b"], "left").withColumn("come", F.lag("pb").over(w))
+    gap = f"least(abs(pa - come), {ports} - abs(pa - come))"
+    bend = F.when(F.col("come").isNull(), 0.0).otherwise(F.element_at(F.array(*[F.lit(float(c)) for c in bends]), F.expr(f"{ports // 2} - {gap} + 1")))
+    paths = s.groupBy(*run).agg(F.when(F.count("w") == F.count("*"), F.sum(F.col("w") + bend)).alias("paths"))
+    at = image_nodes(results).join(placed, ["net", "node_id"], "left")
+    moved = at.groupBy(*run).agg(F.when(F.count("px") == F.count("*"), F.sum(F.hypot(F.col("x") - F.col("px"), F.col("y") - F.col("py")))).alias("moved"))
+    return results.select(*run).join(paths, run, "left").join(moved, run, "left").select(*run, (F.col("paths") + w_disp * F.col("moved")).alias("cost"))
+
+
 def quality(results: DataFrame) -> DataFrame:
-    """Bends, length, displacement and shortest segment of each image."""
-    return results.select("net", "grid", "layout", "solver", "seed", "bends", "length", "disp", F.expr("array_min(transform(paths, p -> size(p.gids) - 1))").alias("fewest_steps"))
+    """Bends, length, displacement, fewest steps of a path, and the least distance of two stations of each image.
+
+    Stations meet on tiles as wide as ``near`` cells; farther apart than that the distance is null.
+    """
+    run, near = ["net", "grid", "layout", "solver", "seed"], 4
+    at = results.select(*run, F.inline("image")).select(*run, "node_id", "x", "y", F.floor(F.col("x") / near).alias("tx"), F.floor(F.col("y") / near).alias("ty"))
+    look = at.select(*run, F.col("node_id").alias("other"), F.col("x").alias("ox"), F.col("y").alias("oy"), F.explode(F.expr("sequence(tx - 1, tx + 1)")).alias("tx"), "ty").select(*run, "other", "ox", "oy", "tx", F.explode(F.expr("sequence(ty - 1, ty + 1)")).alias("ty"))
+    apart = at.join(look, [*run, "tx", "ty"]).where("node_id < other").groupBy(*run).agg(F.round(F.min(F.hypot(F.col("x") - F.col("ox"), F.col("y") - F.col("oy"))), 6).alias("d")).select(*run, F.when(F.col("d") <= near, F.col("d")).alias("node_distance"))
+    out = results.select(*run, "bends", "length", "disp", F.expr("array_min(transform(paths, p -> size(p.gids) - 1))").alias("fewest_steps"))
+    return out.join(apart, run, "left")

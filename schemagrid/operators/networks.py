@@ -2,6 +2,10 @@
 
 Facts are aggregated before they are joined, so that only tables of stations and pairs of
 stations remain; all later steps are keyed by ``net`` and take any number of networks at once.
+
+Suppliers, users and vectors make one network for each district of consecutive ids (``supplier_net_0``,
+``supplier_net_1``, ...), so all rows of the tables are in some network, the number of networks grows with
+the tables, and no network grows without bound.
 """
 
 from __future__ import annotations
@@ -11,11 +15,14 @@ from pyspark.sql import functions as F
 
 from ..sources.tables import table
 
-STOP_BASE = 1_000_000
 #: The hubs of hub_net and the offsets of the nations around them.
 HUBS = ((5000, 9500), (9300, 6400), (7650, 1350), (2350, 1350), (700, 6400))
 OFFSETS = ((600, 300), (0, 650), (-600, 300), (-400, -550), (400, -550))
-CAPS = {"small": {"supplier_net": 40, "user_net": 50, "vector_net": 60}, "large": {"supplier_net": 100, "user_net": 150, "vector_net": 200}}
+#: Ids of a district of each family of networks.
+DISTRICTS = {"small": {"supplier_net": 40, "user_net": 50, "vector_net": 60}, "large": {"supplier_net": 100, "user_net": 150, "vector_net": 200}}
+RIDERS = 20  # users of a district of traj_net
+#: Stops on an edge; hub_net and star_net have none.
+STOPS = "CASE WHEN net IN ('hub_net', 'star_net') THEN 0 ELSE cast(2 + (u + v) % 3 AS int) END"
 
 
 def cents(c: str | Column) -> Column:
@@ -26,29 +33,31 @@ def int_mean(df: DataFrame, key: str, value: Column, name: str) -> DataFrame:
     return df.groupBy(key).agg(F.sum(value).alias("s"), F.count(value).alias("n")).select(key, F.expr("s div n").alias(name))
 
 
+def district(net: str, key: str, size: int) -> Column:
+    """The name of the network that an id belongs to."""
+    return F.concat(F.lit(f"{net}_"), F.floor(F.col(key) / size).cast("string"))
+
+
 def raw_stations(spark: SparkSession, sf_dir: str, net: str, cap: str = "small") -> DataFrame:
-    """(net, node_id, rx, ry) of a derived network."""
-    limit = CAPS[cap].get(net)
+    """(net, node_id, rx, ry) of a family of networks."""
     if net == "nation_net":
         a = int_mean(table(spark, sf_dir, "customer").select("c_nationkey", "c_acctbal"), "c_nationkey", cents("c_acctbal"), "rx")
         b = int_mean(table(spark, sf_dir, "supplier").select("s_nationkey", "s_acctbal"), "s_nationkey", cents("s_acctbal"), "ry")
-        out = a.join(b, a.c_nationkey == b.s_nationkey).select(F.col("c_nationkey").cast("bigint").alias("node_id"), "rx", "ry")
-    elif net == "supplier_net":
-        a = table(spark, sf_dir, "supplier").where(F.col("s_suppkey") < limit).select("s_suppkey", cents("s_acctbal").alias("rx"))
-        b = int_mean(table(spark, sf_dir, "lineitem").where(F.col("l_suppkey") < limit), "l_suppkey", cents("l_extendedprice"), "ry")
+        return a.join(b, a.c_nationkey == b.s_nationkey).select(F.lit(net).alias("net"), F.col("c_nationkey").cast("bigint").alias("node_id"), "rx", "ry")
+    if net == "supplier_net":
+        a = table(spark, sf_dir, "supplier").select("s_suppkey", cents("s_acctbal").alias("rx"))
+        b = int_mean(table(spark, sf_dir, "lineitem"), "l_suppkey", cents("l_extendedprice"), "ry")
         out = a.join(b, a.s_suppkey == b.l_suppkey).select(F.col("s_suppkey").alias("node_id"), "rx", "ry")
     elif net == "user_net":
-        e = table(spark, sf_dir, "events").where(F.col("user_id") < limit)
         minute = (F.hour("ts") * 60 + F.minute("ts")).cast("bigint")
-        out = e.groupBy("user_id").agg(F.sum(cents("value")).alias("a"), F.sum(minute).alias("b"), F.count("*").alias("n"))
+        out = table(spark, sf_dir, "events").groupBy("user_id").agg(F.sum(cents("value")).alias("a"), F.sum(minute).alias("b"), F.count("*").alias("n"))
         out = out.select(F.col("user_id").alias("node_id"), F.expr("a div n").alias("rx"), F.expr("b div n").alias("ry"))
     elif net == "vector_net":
-        v = table(spark, sf_dir, "embeddings").where(F.col("vec_id") < limit)
         micro = [F.round(F.col("embedding")[k].cast("double") * 1_000_000).cast("bigint") for k in (0, 1)]
-        out = v.select(F.col("vec_id").alias("node_id"), micro[0].alias("rx"), micro[1].alias("ry"))
+        out = table(spark, sf_dir, "embeddings").select(F.col("vec_id").alias("node_id"), micro[0].alias("rx"), micro[1].alias("ry"))
     else:
         raise ValueError(net)
-    return out.select(F.lit(net).alias("net"), "node_id", "rx", "ry")
+    return out.select(district(net, "node_id", DISTRICTS[cap][net]).alias("net"), "node_id", "rx", "ry")
 
 
 def normalised(raw: DataFrame) -> DataFrame:
@@ -89,7 +98,7 @@ def trade(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def with_lines(spark: SparkSession, sf_dir: str, net: str, pairs: DataFrame) -> DataFrame:
-    """(net, edge_id, u, v, lines) for the pairs of one net."""
+    """(net, edge_id, u, v, lines) for the pairs of one family of networks."""
     if net == "nation_net":
         top = trade(spark, sf_dir).withColumn("k", F.row_number().over(Window.partitionBy("a", "b").orderBy(F.desc("qty"), "segment"))).where("k <= 2")
         lines = top.groupBy("a", "b").agg(F.array_sort(F.collect_set("segment")).alias("lines"))
@@ -106,11 +115,17 @@ def with_lines(spark: SparkSession, sf_dir: str, net: str, pairs: DataFrame) ->
             names = table(spark, sf_dir, "embeddings").select(F.col("vec_id").alias("i"), F.col("label").cast("string").alias("line"))
         a, b = (names.select(F.col("i").alias(k), F.col("line").alias(f"line_{k}")) for k in "uv")
         out = pairs.join(a, "u").join(b, "v").select("net", "u", "v", F.array_sort(F.array_distinct(F.array("line_u", "line_v"))).alias("lines"))
-    return out.select("net", F.expr("u * 10000 + v").alias("edge_id"), "u", "v", "lines")
+    return numbered(out)
+
+
+def numbered(pairs: DataFrame) -> DataFrame:
+    """Edges with ids: their ranks in their net by (u, v), from 1."""
+    order = Window.partitionBy("net").orderBy("u", "v")
+    return pairs.select("net", F.row_number().over(order).cast("bigint").alias("edge_id"), "u", "v", "lines")
 
 
 def network(spark: SparkSession, sf_dir: str, net: str, *, cap: str = "small", rule: str = "gabriel") -> tuple[DataFrame, DataFrame]:
-    """(nodes, edges) of one net, contracted: stations and the edges between them, without stops."""
+    """(nodes, edges) of one family of networks, contracted: stations and the edges between them, without stops."""
     if net == "hub_net":
         return hub_net(spark, sf_dir)
     if net == "star_net":
@@ -142,7 +157,7 @@ def hub_net(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
     a = nation.join(region, nation.n_regionkey == region.r_regionkey).select(F.col("n_nationkey").cast("bigint").alias("u"), (key + 100).cast("bigint").alias("v"), F.array("r_name").alias("lines"))
     r, s = region.select(F.col("r_regionkey").alias("i"), F.col("r_name").alias("n1")), region.select(F.col("r_regionkey").alias("j"), F.col("r_name").alias("n2"))
     ring = r.join(s, F.expr("j = (i + 1) % 5")).select(F.expr("cast(least(i, j) + 100 AS bigint)").alias("u"), F.expr("cast(greatest(i, j) + 100 AS bigint)").alias("v"), F.array_sort(F.array("n1", "n2")).alias("lines"))
-    return nodes, a.unionByName(ring).select(F.lit("hub_net").alias("net"), F.expr("u * 10000 + v").alias("edge_id"), "u", "v", "lines")
+    return nodes, numbered(a.unionByName(ring).select(F.lit("hub_net").alias("net"), "u", "v", "lines"))
 
 
 def star_net(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
@@ -154,36 +169,39 @@ def star_net(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
     border = nation.select(F.col("n_nationkey").cast("bigint").alias("node_id"), F.expr(x).cast("bigint").alias("x"), F.expr(y).cast("bigint").alias("y"))
     depot = nation.sparkSession.range(1).select(F.lit(100).cast("bigint").alias("node_id"), F.lit(5000).cast("bigint").alias("x"), F.lit(5000).cast("bigint").alias("y"))
     nodes = border.unionByName(depot).select(F.lit("star_net").alias("net"), "node_id", "x", "y", F.lit(True).alias("is_station"))
-    edges = nation.join(region, nation.n_regionkey == region.r_regionkey).select(F.lit("star_net").alias("net"), F.expr("cast(n_nationkey * 10000 + 100 AS bigint)").alias("edge_id"), F.col("n_nationkey").cast("bigint").alias("u"), F.lit(100).cast("bigint").alias("v"), F.array("r_name").alias("lines"))
-    return nodes, edges
+    edges = nation.join(region, nation.n_regionkey == region.r_regionkey).select(F.lit("star_net").alias("net"), F.col("n_nationkey").cast("bigint").alias("u"), F.lit(100).cast("bigint").alias("v"), F.array("r_name").alias("lines"))
+    return nodes, numbered(edges)
 
 
 def traj_net(spark: SparkSession, sf_dir: str, hours: int = 4, width: int = 50) -> tuple[DataFrame, DataFrame]:
     """Cells of (hour, value) joined by consecutive events of a user; lines are the users. Edges may cross.
 
-    The as-of partner of an event is found by one window over a user's events, without a join.
+    A network for each district of ``RIDERS`` users. The as-of partner of an event is found by one window over a
+    user's events, without a join.
     """
-    e = table(spark, sf_dir, "events").where("user_id < 20")
-    cell = e.select("user_id", "ts", "event_id", (F.hour("ts") / hours).cast("bigint").alias("x"), F.floor(F.col("value") / width).cast("bigint").alias("y"))
+    e = table(spark, sf_dir, "events")
+    cell = e.select(district("traj_net", "user_id", RIDERS).alias("net"), "user_id", "ts", "event_id", (F.hour("ts") / hours).cast("bigint").alias("x"), F.floor(F.col("value") / width).cast("bigint").alias("y"))
     w = Window.partitionBy("user_id").orderBy("ts", "event_id")
     node = lambda x, y: F.col(x) * 1000 + F.col(y)
     steps = cell.withColumns({"px": F.lag("x").over(w), "py": F.lag("y").over(w)}).where("px IS NOT NULL AND (px != x OR py != y)")
-    edges = steps.select(F.least(node("x", "y"), node("px", "py")).alias("u"), F.greatest(node("x", "y"), node("px", "py")).alias("v"), F.col("user_id").cast("string").alias("line"))
-    edges = edges.groupBy("u", "v").agg(F.array_sort(F.collect_set("line")).alias("lines"))
-    nodes = cell.select("x", "y").distinct().select(F.lit("traj_net").alias("net"), node("x", "y").alias("node_id"), "x", "y", F.lit(True).alias("is_station"))
-    return nodes, edges.select(F.lit("traj_net").alias("net"), F.expr("u * 1000000 + v").alias("edge_id"), "u", "v", "lines")
+    edges = steps.select("net", F.least(node("x", "y"), node("px", "py")).alias("u"), F.greatest(node("x", "y"), node("px", "py")).alias("v"), F.col("user_id").cast("string").alias("line"))
+    edges = edges.groupBy("net", "u", "v").agg(F.array_sort(F.collect_set("line")).alias("lines"))
+    nodes = cell.select("net", "x", "y").distinct().select("net", node("x", "y").alias("node_id"), "x", "y", F.lit(True).alias("is_station"))
+    return nodes, numbered(edges)
 
 
 def with_stops(nodes: DataFrame, edges: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """Each edge gets 2 + (u + v) mod 3 stops at equal distances, with the edge's lines."""
-    e = edges.withColumn("k", F.expr("cast(2 + (u + v) % 3 AS int)"))
+    """Each edge gets ``STOPS`` stops at equal distances, with the edge's lines.
+
+    The ids of stops are -(10 * edge_id + i), so they never meet those of stations, which are not negative.
+    """
+    e = edges.withColumn("k", F.expr(STOPS))
     a, b = (nodes.select("net", F.col("node_id").alias(k), F.col("x").alias(f"x{k}"), F.col("y").alias(f"y{k}")) for k in "uv")
     e = e.join(a, ["net", "u"]).join(b, ["net", "v"])
-    stop = f"{STOP_BASE} + edge_id * 10"
-    at = e.withColumn("i", F.explode(F.expr("sequence(1, k)")))
-    stops = at.select("net", F.expr(f"{stop} + i").alias("node_id"), *[F.expr(f"({c}u * (k + 1 - i) + {c}v * i) div (k + 1)").alias(c) for c in "xy"], F.lit(True).alias("is_station"))
+    at = e.where("k > 0").withColumn("i", F.explode(F.expr("sequence(1, k)")))
+    stops = at.select("net", F.expr("-(10 * edge_id + i)").alias("node_id"), *[F.expr(f"({c}u * (k + 1 - i) + {c}v * i) div (k + 1)").alias(c) for c in "xy"], F.lit(True).alias("is_station"))
     part = e.withColumn("i", F.explode(F.expr("sequence(0, k)")))
-    segments = part.select("net", F.expr(f"{stop} + i").alias("edge_id"), F.expr(f"CASE WHEN i = 0 THEN u ELSE {stop} + i END").alias("p"), F.expr(f"CASE WHEN i = k THEN v ELSE {stop} + i + 1 END").alias("q"), "lines")
+    segments = part.select("net", F.expr("10 * edge_id + i").alias("edge_id"), F.expr("CASE WHEN i = 0 THEN u ELSE -(10 * edge_id + i) END").alias("p"), F.expr("CASE WHEN i = k THEN v ELSE -(10 * edge_id + i + 1) END").alias("q"), "lines")
     segments = segments.select("net", "edge_id", F.least("p", "q").alias("u"), F.greatest("p", "q").alias("v"), "lines")
     return nodes.unionByName(stops), segments
 

@@ -68,38 +68,50 @@ def rotation(nodes: DataFrame, edges: DataFrame) -> DataFrame:
     return h.select("net", "node_id", "edge_id", F.row_number().over(order).alias("pos"), F.count("*").over(w).cast("int").alias("deg"))
 
 
+def chains(nodes: DataFrame, edges: DataFrame, max_degree: int, keep: str = "bounded") -> tuple[DataFrame, DataFrame]:
+    """(placed, made): the rotation with the chunk of each edge, and a new id for each node and chunk from 1 on.
+
+    New ids count down, within their net, from the least id there, of nodes and edges, or 0: they meet no other id
+    however many edges a node has. ``made`` has (net, node_id, chunk, new_id, before), before being the chunk's
+    predecessor in the chain. Only split nodes are numbered, one window for each net over their chunks.
+    """
+    first, inner = (max_degree - 1 if keep == "bounded" else max_degree), max_degree - 2
+    if inner < 1:
+        raise ValueError("a maximum degree of at least 3 is needed")
+    # chunks behind the first: all but the last hold ``inner`` edges, the last holds up to inner + 1
+    chunks = f"greatest(1, ((deg - {first} - 1 + {inner} - 1) div {inner}))"
+    chunk = f"CASE WHEN deg <= {max_degree} OR pos <= {first} THEN 0 ELSE least(1 + (pos - {first} - 1) div {inner}, {chunks}) END"
+    placed = rotation(nodes, edges).withColumn("chunk", F.expr(f"cast({chunk} AS int)"))
+    ids = nodes.select("net", F.col("node_id").alias("i")).unionByName(edges.select("net", F.col("edge_id").alias("i")))
+    least = ids.groupBy("net").agg(F.least(F.min("i"), F.lit(0)).alias("least"))
+    rank = F.row_number().over(Window.partitionBy("net").orderBy("node_id", "chunk"))
+    made = placed.where("chunk > 0").select("net", "node_id", "chunk").distinct().withColumn("rank", rank).join(least, "net")
+    made = made.withColumn("new_id", F.col("least") - F.col("rank"))
+    before = F.when(F.col("chunk") == 1, F.col("node_id")).otherwise(F.col("new_id") + 1)
+    return placed, made.select("net", "node_id", "chunk", "new_id", before.alias("before"))
+
+
 def split_nodes(nodes: DataFrame, edges: DataFrame, max_degree: int, keep: str = "bounded") -> tuple[DataFrame, DataFrame, DataFrame]:
     """(nodes, edges, log): nodes of more than ``max_degree`` edges become chains of nodes at the same place.
 
     The first node of a chain keeps the first edges in rotation order, the last one the last; each
     link between neighbours carries the lines of all edges behind it. With ``keep='bounded'`` the first node keeps
     max_degree - 1 edges and inner ones max_degree - 2, so that links fit in; with ``'literal'`` the first keeps max_degree.
-    Everything is arithmetic on the position in the rotation: the chunk of an edge, new ids, links.
-    Ids of new nodes and links: -(chunk + 64 * (node or its negative)), so they stay unique within a net.
+    Everything is arithmetic on the position in the rotation: the chunk of an edge, new ids (see ``chains``), links.
+    A link has the id of the new node that it leads to.
     """
-    first, inner = (max_degree - 1 if keep == "bounded" else max_degree), max_degree - 2
-    if inner < 1:
-        raise ValueError("a maximum degree of at least 3 is needed")
-    rot = rotation(nodes, edges).where(F.col("deg") > max_degree)
-    last_room = f"(deg - {first})"
-    # chunks behind the first: all but the last hold ``inner`` edges, the last holds up to inner + 1
-    chunks = f"greatest(1, (({last_room} - 1 + {inner} - 1) div {inner}))"
-    chunk = f"CASE WHEN pos <= {first} THEN 0 ELSE least(1 + (pos - {first} - 1) div {inner}, {chunks}) END"
-    placed = rot.withColumn("chunks", F.expr(chunks)).withColumn("chunk", F.expr(f"cast({chunk} AS int)"))
-    new_id = "-(chunk + 64 * (node_id + 1))"
-    moved = placed.where("chunk > 0").select("net", "edge_id", "node_id", F.expr(new_id).alias("to"))
+    placed, made = chains(nodes, edges, max_degree, keep)
+    moved = placed.where("chunk > 0").join(made, ["net", "node_id", "chunk"]).select("net", "edge_id", "node_id", F.col("new_id").alias("to"))
     pair = moved.groupBy("net", "edge_id").agg(F.map_from_entries(F.collect_list(F.struct("node_id", "to"))).alias("m"))
     kept = edges.join(pair, ["net", "edge_id"], "left")
     a, b = (F.coalesce(F.col("m")[F.col(k)], F.col(k)) for k in "uv")
     kept = kept.select("net", "edge_id", F.least(a, b).alias("u"), F.greatest(a, b).alias("v"), "lines")
     lines = placed.where("chunk > 0").join(edges.select("net", "edge_id", "lines"), ["net", "edge_id"])
     behind = lines.withColumn("chunk", F.explode(F.expr("sequence(1, chunk)"))).groupBy("net", "node_id", "chunk").agg(F.array_sort(F.array_distinct(F.flatten(F.collect_list("lines")))).alias("lines"))
-    before = "CASE WHEN chunk = 1 THEN node_id ELSE -(chunk - 1 + 64 * (node_id + 1)) END"
-    links = behind.select("net", F.expr(f"{new_id}").alias("edge_id"), F.expr(f"least({before}, {new_id})").alias("u"), F.expr(f"greatest({before}, {new_id})").alias("v"), "lines")
-    made = behind.select("net", "node_id", F.expr(new_id).alias("new_id"))
+    links = behind.join(made, ["net", "node_id", "chunk"]).select("net", F.col("new_id").alias("edge_id"), F.least("before", "new_id").alias("u"), F.greatest("before", "new_id").alias("v"), "lines")
     at = made.join(nodes.select("net", "node_id", "x", "y"), ["net", "node_id"])
     out = nodes.unionByName(at.select("net", F.col("new_id").alias("node_id"), "x", "y", F.lit(False).alias("is_station")))
-    return out, kept.unionByName(links), made
+    return out, kept.unionByName(links), made.select("net", "node_id", "new_id")
 
 
 def split_rotation(nodes: DataFrame, edges: DataFrame, max_degree: int) -> DataFrame:
@@ -107,16 +119,10 @@ def split_rotation(nodes: DataFrame, edges: DataFrame, max_degree: int) -> DataF
 
     Around a node of a chain stand the link back, its own edges in their old order, and the link on.
     """
-    first, inner = max_degree - 1, max_degree - 2
-    rot = rotation(nodes, edges)
-    chunks = F.expr(f"greatest(1, ((deg - {first} - 1 + {inner} - 1) div {inner}))")
-    chunk = F.expr(f"cast(CASE WHEN deg <= {max_degree} OR pos <= {first} THEN 0 ELSE least(1 + (pos - {first} - 1) div {inner}, chunks) END AS int)")
-    placed = rot.withColumn("chunks", chunks).withColumn("chunk", chunk)
-    new_id = "-(chunk + 64 * (node_id + 1))"
-    own = placed.select("net", F.expr(f"CASE WHEN chunk = 0 THEN node_id ELSE {new_id} END").alias("node_id"), "edge_id", "pos")
-    link = placed.where("chunk > 0").select("net", "node_id", "chunk").distinct()
-    back = link.select("net", F.expr(new_id).alias("node_id"), F.expr(new_id).alias("edge_id"), F.lit(0).alias("pos"))
-    on = link.select("net", F.expr("CASE WHEN chunk = 1 THEN node_id ELSE -(chunk - 1 + 64 * (node_id + 1)) END").alias("node_id"), F.expr(new_id).alias("edge_id"), F.lit(1_000_000).alias("pos"))
+    placed, made = chains(nodes, edges, max_degree)
+    own = placed.join(made, ["net", "node_id", "chunk"], "left").select("net", F.coalesce("new_id", "node_id").alias("node_id"), "edge_id", "pos")
+    back = made.select("net", F.col("new_id").alias("node_id"), F.col("new_id").alias("edge_id"), F.lit(0).alias("pos"))
+    on = made.select("net", F.col("before").alias("node_id"), F.col("new_id").alias("edge_id"), F.lit(2**31 - 1).alias("pos"))
     w = Window.partitionBy("net", "node_id")
     return own.unionByName(back).unionByName(on).select("net", "node_id", "edge_id", F.row_number().over(w.orderBy("pos")).alias("pos"), F.count("*").over(w).cast("int").alias("deg"))
 
@@ -131,7 +137,7 @@ def contract_degree2(nodes: DataFrame, edges: DataFrame) -> tuple[DataFrame, Dat
 
     ``contracted`` has (net, edge_id, node_id, pos), pos counted from the edge's u. Pointer doubling: each inner node
     holds, for both directions, the node it reaches and the steps to it; each round doubles the steps, so a chain of
-    length n takes log2(n) rounds. Rings without an end stay as they are; so do chains whose
+    length n takes log2(n) rounds. The new edge has the least id of the edges of its chain, which no other edge has. Rings without an end stay as they are; so do chains whose
     ends already share an edge or a parallel chain, as the result has no parallel edges.
     """
     both = edges.select("net", "edge_id", "lines", F.explode(F.array(F.struct(F.col("u").alias("a"), F.col("v").alias("b")), F.struct(F.col("v").alias("a"), F.col("u").alias("b")))).alias("h")).select("net", "edge_id", "lines", "h.a", "h.b")
@@ -154,16 +160,16 @@ def contract_degree2(nodes: DataFrame, edges: DataFrame) -> tuple[DataFrame, Dat
     done = hop.join(heads, ["net", "at"], "left").where("is_inner IS NULL")
     sides = done.groupBy("net", "node_id").agg(F.array_sort(F.collect_list(F.struct(F.col("at").alias("head"), "steps", F.col("last").alias("last")))).alias("s"), F.first("lines").alias("lines")).where("size(s) = 2 AND s[0].head != s[1].head")
     chain = sides.select("net", "node_id", "lines", F.col("s")[0]["head"].alias("u"), F.col("s")[1]["head"].alias("v"), F.col("s")[0]["steps"].alias("pos"), F.col("s")[0]["last"].alias("first_inner"))
-    by_ends = chain.groupBy("net", "u", "v").agg(F.count_distinct("first_inner").alias("n"), F.first("lines").alias("lines"))
+    own = inner.select("net", "node_id", F.least(F.col("h")[0]["edge_id"], F.col("h")[1]["edge_id"]).alias("e"))
+    by_ends = chain.join(own, ["net", "node_id"]).groupBy("net", "u", "v").agg(F.count_distinct("first_inner").alias("n"), F.first("lines").alias("lines"), F.min("e").alias("edge_id"))
     direct = edges.select("net", "u", "v", F.lit(True).alias("there"))
-    good = by_ends.join(direct, ["net", "u", "v"], "left").where("n = 1 AND there IS NULL").select("net", "u", "v", "lines")
-    gone = chain.join(good.select("net", "u", "v"), ["net", "u", "v"], "left_semi")
-    edge_id = F.expr("u * 10000 + v")
-    contracted = gone.select("net", edge_id.alias("edge_id"), "node_id", "pos")
+    good = by_ends.join(direct, ["net", "u", "v"], "left").where("n = 1 AND there IS NULL").select("net", "edge_id", "u", "v", "lines")
+    gone = chain.join(good.select("net", "u", "v", "edge_id"), ["net", "u", "v"])
+    contracted = gone.select("net", "edge_id", "node_id", "pos")
     left = edges
     for k in "uv":
         left = left.join(gone.select("net", F.col("node_id").alias(k)), ["net", k], "left_anti")
-    out = left.select("net", "edge_id", "u", "v", "lines").unionByName(good.select("net", edge_id.alias("edge_id"), "u", "v", "lines"))
+    out = left.select("net", "edge_id", "u", "v", "lines").unionByName(good)
     return nodes.join(gone.select("net", "node_id"), ["net", "node_id"], "left_anti"), out, contracted
 
 
@@ -172,6 +178,7 @@ def planarise(nodes: DataFrame, edges: DataFrame, tile: int = 4) -> tuple[DataFr
 
     Candidate pairs meet on tiles of the plane (an equi-join), then the exact integer test of
     orientations decides. An edge is listed on every tile of its bounding box, so each crossing's tile has both.
+    New ids count down from the least node id or 0; edges are numbered from 1 in each net.
     """
     e = ends(edges, nodes)
     cells = e.withColumn("tx", F.explode(F.expr(f"sequence(least(xu, xv) div {tile}, greatest(xu, xv) div {tile})"))).withColumn("ty", F.explode(F.expr(f"sequence(least(yu, yv) div {tile}, greatest(yu, yv) div {tile})")))
@@ -183,7 +190,9 @@ def planarise(nodes: DataFrame, edges: DataFrame, tile: int = 4) -> tuple[DataFr
     hit = a.join(b, ["net", "tx", "ty"]).where(f"a_edge_id < b_edge_id AND sign({o1}) * sign({o2}) < 0 AND sign({o3}) * sign({o4}) < 0").dropDuplicates(["net", "a_edge_id", "b_edge_id"])
     t = f"(cast({o3} AS double) / cast({o3} - {o4} AS double))"
     hit = hit.withColumn("t", F.expr(t)).select("net", "a_edge_id", "b_edge_id", *[F.expr(f"cast(round(a_{c}u + t * (a_{c}v - a_{c}u)) AS bigint)").alias(c) for c in "xy"])
-    at = hit.select("net", "x", "y").distinct().withColumn("node_id", F.expr("-(2 + x * 1000003 + y)"))
+    least = nodes.groupBy("net").agg(F.least(F.min("node_id"), F.lit(0)).alias("least"))
+    rank = F.row_number().over(Window.partitionBy("net").orderBy("x", "y"))
+    at = hit.select("net", "x", "y").distinct().withColumn("rank", rank).join(least, "net").select("net", "x", "y", (F.col("least") - F.col("rank")).alias("node_id"))
     known = nodes.select("net", "x", "y", F.col("node_id").alias("old"))
     at = at.join(known, ["net", "x", "y"], "left").groupBy("net", "x", "y", "node_id").agg(F.min("old").alias("old"))
     points = at.where("old IS NULL").select("net", "node_id", "x", "y", F.lit(False).alias("is_station"))
@@ -194,4 +203,5 @@ def planarise(nodes: DataFrame, edges: DataFrame, tile: int = 4) -> tuple[DataFr
     order = Window.partitionBy("net", "edge_id").orderBy(F.expr("(x - xu) * (x - xu) + (y - yu) * (y - yu)"), "node_id")
     steps = whole.join(start, ["net", "edge_id"]).withColumn("to", F.lead("node_id").over(order)).withColumn("i", F.row_number().over(order)).where("to IS NOT NULL AND to != node_id")
     out = steps.select("net", F.least("node_id", "to").alias("u"), F.greatest("node_id", "to").alias("v"), "lines").groupBy("net", "u", "v").agg(F.array_sort(F.array_distinct(F.flatten(F.collect_list("lines")))).alias("lines"))
-    return nodes.unionByName(points), out.select("net", F.xxhash64("u", "v").alias("edge_id"), "u", "v", "lines")
+    order = Window.partitionBy("net").orderBy("u", "v")
+    return nodes.unionByName(points), out.select("net", F.row_number().over(order).cast("bigint").alias("edge_id"), "u", "v", "lines")

@@ -8,6 +8,7 @@ A map (one network in one grid, routed in one order) is the unit of work; its si
 from __future__ import annotations
 
 import resource
+import time
 from collections.abc import Iterator
 
 import pandas as pd
@@ -18,6 +19,7 @@ from ..operators.extended import key
 from ..operators.prep import rotation
 from ..schema import BEND_COSTS, LAYOUT_DEGREE
 from . import exact, kernel
+from .cut import cut
 
 MOST_POINTS = 200_000
 RESULT = (
@@ -116,10 +118,10 @@ def turns(path: dict) -> list[int]:
 SOLVERS = {"A": {}, "A+D": {"kappa": 0.5}, "greedy": {"rounds": 0}, "hard": {"relax": False, "rounds": 0}, "dijkstra": {"heuristic": "none"}}
 
 
-def solved(problems: DataFrame, solver: str = "A", seeds: int = 1, bound: bool = False, parallelism: int | None = None, **options) -> DataFrame:
+def solved(problems: DataFrame, solver: str = "A", seeds: int = 1, bound: bool = False, parallelism: int | None = None, first_seed: int = 0, **options) -> DataFrame:
     """Results of all maps, one row for each seed; seed 0 is the order by importance, others are random orders."""
     chosen = kernel.Options(**{**SOLVERS[solver], **options})
-    rows = problems.withColumn("seed", F.explode(F.sequence(F.lit(0), F.lit(seeds - 1))))
+    rows = problems.withColumn("seed", F.explode(F.sequence(F.lit(first_seed), F.lit(first_seed + seeds - 1))))
     n = parallelism or max(8, int(problems.sparkSession.conf.get("spark.sql.shuffle.partitions")))
     rows = rows.repartition(n, "net", "grid", "seed")
 
@@ -144,7 +146,7 @@ def best_of(results: DataFrame) -> DataFrame:
 
 
 def exact_solved(problems: DataFrame, budget: int = 200_000, **options) -> DataFrame:
-    """(net, grid, theta_star, proved, greedy, bound) of tiny maps, by branch and bound in one task each."""
+    """(net, grid, layout, theta_star, proved, expanded, greedy, bound, t_ms) of tiny maps, by branch and bound in one task each."""
     chosen = kernel.Options(**options)
 
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -152,10 +154,31 @@ def exact_solved(problems: DataFrame, budget: int = 200_000, **options) -> DataF
             made = []
             for row in f.itertuples(index=False):
                 grid, net, _, _ = unpacked(row)
+                began = time.perf_counter()
                 x = exact.search(grid, net, chosen, budget)
-                made.append((row.net, row.grid, x["theta"], x["proved"], x["expanded"], x["greedy"], x["bound"]))
-            yield pd.DataFrame(made, columns=["net", "grid", "theta_star", "proved", "expanded", "greedy", "bound"])
+                made.append((row.net, row.grid, row.layout, x["theta"], x["proved"], x["expanded"], x["greedy"], x["bound"], (time.perf_counter() - began) * 1e3))
+            yield pd.DataFrame(made, columns=["net", "grid", "layout", "theta_star", "proved", "expanded", "greedy", "bound", "t_ms"])
 
     n = max(8, int(problems.sparkSession.conf.get("spark.sql.shuffle.partitions")))
-    return problems.repartition(n, "net", "grid").mapInPandas(run, "net string, grid string, theta_star double, proved boolean, expanded bigint, greedy double, bound double")
+    kind = "net string, grid string, layout string, theta_star double, proved boolean, expanded bigint, greedy double, bound double, t_ms double"
+    return problems.repartition(n, "net", "grid").mapInPandas(run, kind)
 
+
+def until_feasible(problems: DataFrame, batch: int = 8, most: int = 64) -> DataFrame:
+    """(net, grid, first_feasible, tried): without relaxation, the first order by seed that has an image.
+
+    Orders are tried in batches, each for the maps that have none yet. Null after ``most`` orders: such maps ran out.
+    """
+    left, out, done = problems, None, 0
+    while done < most:
+        r = solved(left, "hard", seeds=batch, first_seed=done)
+        done += batch
+        found = r.groupBy("net", "grid").agg(F.min(F.when(F.col("feasible") & (F.col("viol") == 0), F.col("seed"))).alias("first_feasible")).withColumn("tried", F.lit(done))
+        found = cut(found)
+        good = found if done >= most else found.where("first_feasible IS NOT NULL")
+        out = good if out is None else out.unionByName(good)
+        rest = found.where("first_feasible IS NULL").select("net", "grid")
+        if done >= most or rest.isEmpty():
+            break
+        left = problems.join(F.broadcast(rest), ["net", "grid"], "left_semi")
+    return out

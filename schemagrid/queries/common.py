@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from ..operators import grids, networks, prep
 from ..plans.cut import cut
-from ..schema import NETS
+from ..schema import LAYOUT_DEGREE, NETS
 
 
 class Base:
@@ -21,6 +21,7 @@ class Base:
         self.all_nodes, self.all_edges = networks.with_stops(self.nodes, self.edges) if stops else (self.nodes, self.edges)
         self.frames = cut(prep.frame(self.nodes, prep.cell_size(self.all_nodes, self.all_edges)).coalesce(1))
         self.made: dict[str, tuple[DataFrame, DataFrame]] = {}
+        self.parts: dict[str, tuple[DataFrame, DataFrame, DataFrame]] = {}
 
     def grid(self, kind: str) -> tuple[DataFrame, DataFrame]:
         if kind not in self.made:
@@ -28,6 +29,14 @@ class Base:
             self.made[kind] = cut(points.coalesce(4)), cut(edges.coalesce(4))
         return self.made[kind]
 
+    def split(self, layout: str) -> tuple[DataFrame, DataFrame, DataFrame]:
+        """(nodes, edges, rotation) with nodes split to what the layout can draw."""
+        if layout not in self.parts:
+            limit = LAYOUT_DEGREE[layout]
+            nodes, edges, _ = prep.split_nodes(self.nodes, self.edges, limit)
+            self.parts[layout] = cut(nodes.coalesce(4)), cut(edges.coalesce(4)), cut(prep.split_rotation(self.nodes, self.edges, limit).coalesce(4))
+        return self.parts[layout]
+
 
 @lru_cache(maxsize=64)
 def _base(application: str, spark: SparkSession, sf_dir: str, names: tuple[str, ...], stops: bool, cap: str) -> Base:

@@ -35,31 +35,23 @@ ring AS (SELECT net, rings, r, {slots} AS n FROM (SELECT net, rings, unnest(rang
 
 # --- networks -----------------------------------------------------------------------------------
 
-for _net in NETS:
-    query(f"net_nodes_{_net.removesuffix('_net')}", sql.base(f"SELECT net, node_id, x, y FROM nodes WHERE net = '{_net}'", stations_only=True))(
+for _net in NETS[1:]:
+    query(f"net_nodes_{_net.removesuffix('_net')}", sql.base(f"SELECT net, node_id, x, y FROM nodes WHERE starts_with(net, '{_net}')", stations_only=True))(
         lambda s, d, n=_net: networks.normalised(networks.raw_stations(s, d, n)).select("net", "node_id", "x", "y")
     )
-    query(f"net_edges_{_net.removesuffix('_net')}", sql.base(f"SELECT net, edge_id, u, v, array_to_string(lines, ',') AS lines FROM edges WHERE net = '{_net}'"))(
+    query(f"net_edges_{_net.removesuffix('_net')}", sql.base(f"SELECT net, edge_id, u, v, array_to_string(lines, ',') AS lines FROM edges WHERE starts_with(net, '{_net}')"))(
         lambda s, d, n=_net: networks.network(s, d, n)[1].select("net", "edge_id", "u", "v", text("lines"))
     )
 
 query("net_edges_rng", sql.base("""
 SELECT p.net, p.node_id AS u, q.node_id AS v FROM nodes p JOIN nodes q ON p.net = q.net AND p.node_id < q.node_id
-WHERE NOT EXISTS (SELECT 1 FROM nodes w WHERE w.net = p.net AND w.node_id NOT IN (p.node_id, q.node_id)
+WHERE p.net != 'hub_net' AND NOT EXISTS (SELECT 1 FROM nodes w WHERE w.net = p.net AND w.node_id NOT IN (p.node_id, q.node_id)
   AND greatest((p.x - w.x) ** 2 + (p.y - w.y) ** 2, (q.x - w.x) ** 2 + (q.y - w.y) ** 2) < (p.x - q.x) ** 2 + (p.y - q.y) ** 2)""", stations_only=True))(
-    lambda s, d: networks.gabriel(base(s, d).nodes, "rng")
+    lambda s, d: networks.gabriel(base(s, d).nodes.where("net != 'hub_net'"), "rng")
 )
 
-HUB_POINTS = "(VALUES (0, 5000, 9500), (1, 9300, 6400), (2, 7650, 1350), (3, 2350, 1350), (4, 700, 6400)) h(r, x, y)"
-NATION_OFFSETS = "(VALUES (0, 600, 300), (1, 0, 650), (2, -600, 300), (3, -400, -550), (4, 400, -550)) o(k, x, y)"
-query("net_nodes_hub", f"SELECT 'hub_net' AS net, (100 + r)::BIGINT AS node_id, h.x::BIGINT AS x, h.y::BIGINT AS y FROM {HUB_POINTS} UNION ALL SELECT 'hub_net', n_nationkey, h.x + o.x, h.y + o.y FROM nation JOIN {HUB_POINTS} ON r = n_regionkey JOIN {NATION_OFFSETS} ON k = n_nationkey // 5")(
-    lambda s, d: networks.hub_net(s, d)[0].select("net", "node_id", "x", "y")
-)
-query("net_edges_hub", """SELECT 'hub_net' AS net, u * 10000 + v AS edge_id, u, v, lines FROM (
-  SELECT n_nationkey::BIGINT AS u, 100 + n_regionkey::BIGINT AS v, r_name AS lines FROM nation JOIN region ON n_regionkey = r_regionkey
-  UNION ALL SELECT least(a.r_regionkey, b.r_regionkey)::BIGINT + 100, greatest(a.r_regionkey, b.r_regionkey)::BIGINT + 100, least(a.r_name, b.r_name) || ',' || greatest(a.r_name, b.r_name) FROM region a JOIN region b ON b.r_regionkey = (a.r_regionkey + 1) % 5)""")(
-    lambda s, d: networks.hub_net(s, d)[1].select("net", "edge_id", "u", "v", text("lines"))
-)
+query("net_nodes_hub", sql.base("SELECT net, node_id, x, y FROM nodes WHERE net = 'hub_net'", stations_only=True))(lambda s, d: networks.hub_net(s, d)[0].select("net", "node_id", "x", "y"))
+query("net_edges_hub", sql.base("SELECT net, edge_id, u, v, array_to_string(lines, ',') AS lines FROM edges WHERE net = 'hub_net'"))(lambda s, d: networks.hub_net(s, d)[1].select("net", "edge_id", "u", "v", text("lines")))
 query("net_star", """SELECT 'star_net' AS net, node_id, x, y, 0::BIGINT AS deg FROM (SELECT 0 AS node_id, 0 AS x, 0 AS y) WHERE false UNION ALL
 SELECT 'star_net', n_nationkey::BIGINT, (CASE WHEN a < 10000 THEN a WHEN a < 20000 THEN 10000 WHEN a < 30000 THEN 30000 - a ELSE 0 END)::BIGINT, (CASE WHEN a < 10000 THEN 0 WHEN a < 20000 THEN a - 10000 WHEN a < 30000 THEN 10000 ELSE 40000 - a END)::BIGINT, 1
 FROM (SELECT n_nationkey, n_nationkey * 1600 AS a FROM nation) UNION ALL SELECT 'star_net', 100, 5000, 5000, (SELECT count(*) FROM nation)""")(
@@ -75,8 +67,8 @@ query("cell_size_all", sql.base("SELECT net, d FROM dd"))(lambda s, d: (lambda b
 query("padded_bbox_all", sql.base("SELECT net, d, x0, y0, cols, rows FROM fr"))(lambda s, d: base(s, d).frames)
 query("snap_all", sql.base("SELECT net, node_id, gx, gy FROM sp"))(lambda s, d: (lambda b: prep.snap(b.nodes, b.frames).select("net", "node_id", F.col("gx").cast("bigint"), F.col("gy").cast("bigint")))(base(s, d)))
 HALVES = """
-he AS (SELECT e.net, e.edge_id, a.node_id, b.x - a.x AS dx, b.y - a.y AS dy FROM edges e JOIN nodes a ON a.net = e.net AND a.node_id IN (e.u, e.v) JOIN nodes b ON b.net = e.net AND b.node_id = e.u + e.v - a.node_id),
-rot AS (SELECT net, node_id, edge_id, row_number() OVER (PARTITION BY net, node_id ORDER BY CASE WHEN dy > 0 OR dy = 0 AND dx > 0 THEN 0 ELSE 1 END, atan2(dy, dx)) AS pos, count(*) OVER (PARTITION BY net, node_id) AS deg FROM he)"""
+he AS (SELECT net, edge_id, unnest([u, v]) AS node_id, unnest([xv - xu, xu - xv]) AS dx, unnest([yv - yu, yu - yv]) AS dy FROM chain),
+rot AS MATERIALIZED (SELECT net, node_id, edge_id, row_number() OVER (PARTITION BY net, node_id ORDER BY CASE WHEN dy > 0 OR dy = 0 AND dx > 0 THEN 0 ELSE 1 END, round(atan2(dy, dx), 10), edge_id) AS pos, count(*) OVER (PARTITION BY net, node_id) AS deg FROM he)"""
 query("rotation_all", sql.base("SELECT net, node_id, edge_id, pos, deg FROM rot", HALVES))(
     lambda s, d: (lambda b: prep.rotation(b.nodes, b.edges).select("net", "node_id", "edge_id", F.col("pos").cast("bigint"), F.col("deg").cast("bigint")))(base(s, d))
 )
@@ -101,24 +93,64 @@ FROM (SELECT net, node_id, count(*) AS deg FROM (SELECT net, unnest([u, v]) AS n
         lambda s, d, k=_d: split_counts(s, d, k)
     )
 query("split_edges_d4", sql.base("""
-SELECT e.net, e.edge_id, (CASE WHEN ru.deg > 4 AND ru.pos > 3 THEN 1 ELSE 0 END + CASE WHEN rv.deg > 4 AND rv.pos > 3 THEN 1 ELSE 0 END)::BIGINT AS moved FROM edges e
-JOIN rot ru ON ru.net = e.net AND ru.edge_id = e.edge_id AND ru.node_id = e.u JOIN rot rv ON rv.net = e.net AND rv.edge_id = e.edge_id AND rv.node_id = e.v""", HALVES))(
-    lambda s, d: (lambda b: prep.split_nodes(b.nodes, b.edges, 4)[1].where("edge_id >= 0").select("net", "edge_id", F.expr("cast(if(u < 0, 1, 0) + if(v < 0, 1, 0) AS bigint)").alias("moved")))(base(s, d))
+SELECT net, edge_id, (count(*) FILTER (deg > 4 AND pos > 3))::BIGINT AS moved FROM rot GROUP BY net, edge_id""", HALVES))(
+    lambda s, d: (lambda b: prep.split_nodes(b.nodes, b.edges, 4)[1].where("edge_id > 0").select("net", "edge_id", F.expr("cast(if(u < 0, 1, 0) + if(v < 0, 1, 0) AS bigint)").alias("moved")))(base(s, d))
 )
 
 
+def big_hubs(spark, arms: int = 200):
+    """Two hubs of ``arms`` edges each, joined by one: (nodes, edges), literal rows; hub 1's arms are 10..., hub 2's 20010... ."""
+    at = spark.range(arms).select(F.col("id").alias("i"), F.inline(F.array(*[F.struct(F.lit(h).alias("hub"), F.lit(b).alias("first"), F.lit(x).alias("cx")) for h, b, x in ((1, 10, 0), (2, 20010, 100000))])))
+    one = F.lit("hubs").alias("net")
+    place = [F.expr("cx + cast(round(10000 * cos(2 * pi() * i / 200 + 0.01)) AS bigint)").alias("x"), F.expr("cast(round(10000 * sin(2 * pi() * i / 200 + 0.01)) AS bigint)").alias("y")]
+    nodes = at.select(one, (F.col("first") + F.col("i")).alias("node_id"), *place)
+    nodes = nodes.unionByName(spark.createDataFrame([("hubs", 1, 0, 0), ("hubs", 2, 100000, 0)], "net string, node_id bigint, x bigint, y bigint")).withColumn("is_station", F.lit(True))
+    edges = at.select(one, F.col("hub").cast("bigint").alias("u"), (F.col("first") + F.col("i")).cast("bigint").alias("v"), F.array(F.concat(F.lit("L"), F.col("i") % 7)).alias("lines"))
+    between = spark.createDataFrame([("hubs", 1, 2, ["L"])], "net string, u bigint, v bigint, lines array<string>")
+    return nodes, networks.numbered(edges.unionByName(between))
+
+
+def split_hubs(spark, limit: int):
+    """Nodes, different node ids, edges, different edge ids and the greatest degree after splitting; all ids must differ."""
+    nodes, edges, made = prep.split_nodes(*big_hubs(spark), limit)
+    n = nodes.agg(F.count("*").alias("n_nodes"), F.count_distinct("node_id").alias("node_ids"))
+    m = edges.agg(F.count("*").alias("n_edges"), F.count_distinct("edge_id").alias("edge_ids"))
+    deg = prep.degrees(edges).agg(F.max("deg").alias("max_deg"))
+    rot = prep.split_rotation(*big_hubs(spark), limit).agg(F.count("*").alias("ends"), F.max("deg").cast("bigint").alias("rot_deg"))
+    return n.crossJoin(m).crossJoin(deg).crossJoin(rot).withColumn("layout_degree", F.lit(limit))
+
+
+# 201 edges at each hub: ceil((201 - D) / (D - 2)) new nodes each; two ends of each edge
+query("split_big_hubs", " UNION ALL ".join(f"SELECT 402 + 2 * c AS n_nodes, 402 + 2 * c AS node_ids, 401 + 2 * c AS n_edges, 401 + 2 * c AS edge_ids, {d} AS max_deg, 802 + 4 * c AS ends, {d} AS rot_deg, {d} AS layout_degree FROM (SELECT ((201 - {d} + {d} - 3) // ({d} - 2))::BIGINT AS c)" for d in (4, 6, 8)))(
+    lambda s, d: networks.union([split_hubs(s, k) for k in (4, 6, 8)])
+)
+
+
+def far_chains(spark, sf_dir):
+    """Chains between nodes of large ids: (1, 20000), (2, 10000) and so on must become edges of different ids."""
+    ends = spark.range(1, 51).select(F.col("id").alias("u"), (F.lit(20000) * F.col("id")).alias("v"), (F.lit(-1) * F.col("id")).alias("m"))
+    one = F.lit("chains").alias("net")
+    nodes = ends.select(F.explode(F.array("u", "m", "v")).alias("node_id")).select(one, "node_id", F.col("node_id").alias("x"), F.lit(0).cast("bigint").alias("y"), F.lit(True).alias("is_station"))
+    edges = ends.select(F.explode(F.array(F.struct(F.col("m").alias("u"), F.col("u").alias("v")), F.struct(F.col("m").alias("u"), "v"))).alias("e")).select(one, "e.u", "e.v", F.array(F.lit("L")).alias("lines"))
+    nodes, edges, gone = prep.contract_degree2(nodes, networks.numbered(edges))
+    return edges.agg(F.count("*").alias("n"), F.count_distinct("edge_id").alias("ids"), F.sum(F.col("v") - F.col("u")).alias("s")).crossJoin(gone.agg(F.count("*").alias("gone"), F.count_distinct("edge_id").alias("chains")))
+
+
+query("contract_far_chains", "SELECT 50::BIGINT AS n, 50::BIGINT AS ids, (SELECT sum(19999 * i)::BIGINT FROM (SELECT unnest(range(1, 51)) AS i)) AS s, 50::BIGINT AS gone, 50::BIGINT AS chains")(far_chains)
+
+
 def contract_counts(spark, sf_dir):
     b = base(spark, sf_dir)
     nodes, edges, gone = prep.contract_degree2(b.all_nodes, b.all_edges)
     count = lambda df, c: df.groupBy("net").agg(F.count("*").alias(c))
-    return count(nodes, "n_nodes").join(count(edges, "n_edges"), "net").join(count(gone, "n_gone"), "net")
+    return count(nodes, "n_nodes").join(count(edges, "n_edges"), "net").join(count(gone, "n_gone"), "net", "left").na.fill(0)
 
 
 # a chain is followed from its ends by recursion; stations of degree 2 with equal lines belong to chains too
 query("contract_counts", sql.base("""
-SELECT net, n_nodes, n_edges, n_gone FROM (
-  SELECT net, count(*) FILTER (NOT gone) AS n_nodes, count(*) FILTER (gone) AS n_gone FROM flags GROUP BY net)
-JOIN (SELECT net, (SELECT count(*) FROM all_e e WHERE e.net = f.net) - sum(n)::BIGINT + count(*) AS n_edges FROM good f GROUP BY net) USING (net)""", """
+SELECT net, n_nodes, n_gone, m + n_less AS n_edges FROM (SELECT net, count(*) FILTER (NOT gone) AS n_nodes, count(*) FILTER (gone) AS n_gone FROM flags GROUP BY net)
+JOIN (SELECT net, count(*) AS m FROM all_e GROUP BY net) USING (net)
+JOIN (SELECT net, coalesce(sum(1 - n), 0)::BIGINT AS n_less FROM (SELECT DISTINCT net FROM all_e) LEFT JOIN good USING (net) GROUP BY net) USING (net)""", """
 all_e AS (SELECT a.net, a.edge_id * 10 + a.i AS sid, a.node_id AS p, b.node_id AS q, e.lines FROM mid a JOIN mid b ON a.net = b.net AND a.edge_id = b.edge_id AND b.i = a.i + 1 JOIN edges e ON e.net = a.net AND e.edge_id = a.edge_id),
 both_e AS (SELECT net, sid, p AS a, q AS b, lines FROM all_e UNION ALL SELECT net, sid, q, p, lines FROM all_e),
 inner_n AS (SELECT net, a AS node_id FROM both_e GROUP BY net, a HAVING count(*) = 2 AND count(DISTINCT lines) = 1),
@@ -130,7 +162,8 @@ walk AS (
   SELECT net, head, cur AS tail, path FROM w WHERE NOT EXISTS (SELECT 1 FROM inner_n i WHERE i.net = w.net AND i.node_id = w.cur)),
 chains AS (SELECT net, head, tail, path, len(path) AS n FROM walk WHERE head < tail),
 good AS (SELECT net, head, tail, any_value(path) AS path, any_value(n) AS n FROM chains c GROUP BY net, head, tail HAVING count(*) = 1 AND any_value(n) > 1),
-flags AS (SELECT m.net, m.node_id, EXISTS (SELECT 1 FROM good g WHERE g.net = m.net AND list_contains(g.path[1:-2], m.node_id)) AS gone FROM (SELECT DISTINCT net, node_id FROM mid) m)"""))(contract_counts)
+inside AS (SELECT DISTINCT net, unnest(path[1:-2]) AS node_id, true AS gone FROM good),
+flags AS (SELECT net, node_id, coalesce(gone, false) AS gone FROM (SELECT DISTINCT net, node_id FROM mid) LEFT JOIN inside USING (net, node_id))"""))(contract_counts)
 
 # --- grids --------------------------------------------------------------------------------------
 
@@ -258,10 +291,20 @@ po AS (SELECT net, ax AS x, ay AS y, dir AS p FROM ge UNION ALL SELECT net, bx,
     lambda s, d: extended.extended(*base(s, d).grid("ohg1"))[1].groupBy("net", "kind").agg(F.count("*").alias("n"), F.round(F.sum("w"), 4).alias("w"))
 )
 CAND = """
-ca AS (SELECT sp.net, node_id, gp.gx, gp.gy, round(sqrt((gp.gx - (x - x0) / d) ** 2 + (gp.gy - (y - y0) / d) ** 2), 6) AS disp FROM sp JOIN gp ON gp.net = sp.net AND sqrt((gp.gx - (x - x0) / d) ** 2 + (gp.gy - (y - y0) / d) ** 2) <= 2)"""
-query("candidates_radius", sql.grid("ohg1", "SELECT net, node_id, count(*) AS n, round(sum(disp), 4) AS disp FROM ca GROUP BY net, node_id", CAND))(
-    lambda s, d: (lambda b: extended.candidates(b.nodes, b.grid("ohg1")[0], b.frames).groupBy("net", "node_id").agg(F.count("*").alias("n"), F.round(F.sum("disp"), 4).alias("disp")))(base(s, d))
-)
+ca AS (SELECT sp.net, node_id, gp.gx, gp.gy, (gp.gx * d - (x - x0)) * (gp.gx * d - (x - x0)) + (gp.gy * d - (y - y0)) * (gp.gy * d - (y - y0)) AS far FROM sp JOIN gp ON gp.net = sp.net
+  WHERE 4 * far <= 25 * d * d)"""
+
+
+def candidates_radius(spark, sf_dir):
+    """Candidates of each node, the sum of their squared distances in units of the nodes' positions, and how many displacements are wrong."""
+    b = base(spark, sf_dir)
+    at = extended.candidates(b.nodes, b.grid("ohg1")[0], b.frames).join(b.nodes, ["net", "node_id"]).join(b.frames, "net")
+    far = F.expr("(gx * d - (x - x0)) * (gx * d - (x - x0)) + (gy * d - (y - y0)) * (gy * d - (y - y0))")
+    wrong = F.abs(F.col("disp") - F.sqrt(F.col("far").cast("double")) / F.col("d")) > 1e-6
+    return at.withColumn("far", far).groupBy("net", "node_id").agg(F.count("*").alias("n"), F.sum("far").alias("far"), F.count_if(wrong).alias("n_wrong"))
+
+
+query("candidates_radius", sql.grid("ohg1", "SELECT net, node_id, count(*) AS n, sum(far)::BIGINT AS far, 0::BIGINT AS n_wrong FROM ca GROUP BY net, node_id", CAND))(candidates_radius)
 
 
 def ilp_params(b, kind):

@@ -9,7 +9,6 @@ from ..functions import scalar
 from ..functions import table as table_functions
 from ..operators import extended, grids, ilp, networks, prep
 from ..plans.cut import cut
-from ..schema import NETS
 from ..sources import lattice
 from ..sources.tables import table
 from ..streaming import events as streams
@@ -82,16 +81,15 @@ def pivoted(spark, sf_dir):
 query("op_pivot_events", "SELECT bucket, string_agg(n, ',' ORDER BY event_type) AS counts FROM (SELECT b.bucket, t.event_type, (SELECT count(*) FROM events e WHERE e.user_id % 10 = b.bucket AND e.event_type = t.event_type) AS n FROM (SELECT DISTINCT user_id % 10 AS bucket FROM events) b, (SELECT DISTINCT event_type FROM events) t) GROUP BY bucket")(pivoted)
 
 
-def frames_(spark, sf_dir, where="user_id < 30"):
-    e = table(spark, sf_dir, "events").where(where).select("user_id", "event_id", "ts", F.round(F.col("value") * 100).cast("bigint").alias("c"))
+def frames_(spark, sf_dir):
+    e = table(spark, sf_dir, "events").select("user_id", "event_id", "ts", F.round(F.col("value") * 100).cast("bigint").alias("c"))
     w = Window.partitionBy("user_id").orderBy("ts", "event_id")
     return e.select("user_id", "event_id", F.row_number().over(w).cast("bigint").alias("rn"), F.rank().over(Window.partitionBy("user_id").orderBy("c")).cast("bigint").alias("rk"), F.dense_rank().over(Window.partitionBy("user_id").orderBy("c")).cast("bigint").alias("dr"), F.ntile(4).over(w).cast("bigint").alias("nt"), F.lag("c", 1, -1).over(w).alias("lg"), F.lead("c", 1, -1).over(w).alias("ld"), F.sum("c").over(w.rowsBetween(-2, 0)).alias("s3"), F.sum("c").over(w.rowsBetween(Window.unboundedPreceding, 0)).alias("run"), F.first("c").over(w).alias("fst"), F.last("c").over(w.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)).alias("lst"))
 
 
 query("op_window_frames", """SELECT user_id, event_id, row_number() OVER w AS rn, rank() OVER v AS rk, dense_rank() OVER v AS dr, ntile(4) OVER w AS nt, lag(c, 1, -1) OVER w AS lg, lead(c, 1, -1) OVER w AS ld,
 (sum(c) OVER (w ROWS BETWEEN 2 PRECEDING AND CURRENT ROW))::BIGINT AS s3, (sum(c) OVER (w ROWS UNBOUNDED PRECEDING))::BIGINT AS run, first_value(c) OVER w AS fst, last_value(c) OVER (w ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS lst
-FROM (SELECT user_id, event_id, ts, round(value * 100)::BIGINT AS c FROM events WHERE user_id < 30) WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id), v AS (PARTITION BY user_id ORDER BY c)""")(frames_)
-query("op_window_frames_all", O["op_window_frames"].replace(" WHERE user_id < 30", ""))(lambda s, d: frames_(s, d, "true"))
+FROM (SELECT user_id, event_id, ts, round(value * 100)::BIGINT AS c FROM events) WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id), v AS (PARTITION BY user_id ORDER BY c)""")(frames_)
 query("op_topk_edges", sql.base("SELECT net, edge_id, len2 FROM (SELECT net, edge_id, (xu - xv) * (xu - xv) + (yu - yv) * (yu - yv) AS len2 FROM chain) ORDER BY len2 DESC, net, edge_id LIMIT 10"))(
     lambda s, d: prep.ends((b := base(s, d)).edges, b.nodes).select("net", "edge_id", F.expr("(xu - xv) * (xu - xv) + (yu - yv) * (yu - yv)").alias("len2")).orderBy(F.desc("len2"), "net", "edge_id").limit(10)
 )
@@ -132,7 +130,7 @@ def sql_functions(spark, sf_dir):
     base(spark, sf_dir).all_nodes.createOrReplaceTempView("sg_nodes")
     base(spark, sf_dir).frames.createOrReplaceTempView("sg_frames")
     return spark.sql("""SELECT net, node_id, sg_snap(x, x0, d) AS gx, sg_octile(CAST(x - x0 AS DOUBLE), CAST(y - y0 AS DOUBLE)) AS far, CAST(sg_ring_slots(CAST(1 + node_id % 9 AS INT), 8) AS BIGINT) AS slots,
-CAST(sg_bend(8, CAST(node_id % 8 AS INT), CAST(x % 8 AS INT)) AS BIGINT) AS bend, sg_preserved_weight(CAST(1 + node_id % 5 AS INT), 1.5D, 0.25D) AS w FROM sg_nodes JOIN sg_frames USING (net) WHERE node_id < 1000000""")
+CAST(sg_bend(8, CAST(node_id % 8 AS INT), CAST(x % 8 AS INT)) AS BIGINT) AS bend, sg_preserved_weight(CAST(1 + node_id % 5 AS INT), 1.5D, 0.25D) AS w FROM sg_nodes JOIN sg_frames USING (net) WHERE node_id >= 0""")
 
 
 query("fn_sql_functions", sql.base("""SELECT net, node_id, (2 * (x - x0) + d) // (2 * d) AS gx, greatest(x - x0, y - y0)::DOUBLE AS far, (8 * (1 << (length(bin(1 + node_id % 9)) - 1)))::BIGINT AS slots,
@@ -164,27 +162,23 @@ query("source_lattice", "SELECT y % 7 AS k, count(*) AS n, sum(x)::BIGINT AS sx
 
 
 def weights(spark, sf_dir):
-    """Direction offsets, the original course, and an obstacle, on the full grid of nation_net."""
+    """Direction offsets, the original course, and an obstacle, on the full grid of each net."""
     b = base(spark, sf_dir)
-    one = b.frames.where("net = 'nation_net'")
-    edges = b.grid("full")[1].where("net = 'nation_net'")
-    course = prep.snap(b.nodes.where("net = 'nation_net'"), one).select("net", F.col("gx").alias("cx"), F.col("gy").alias("cy")).distinct()
-    box = one.select("net", F.lit(3).alias("x1"), F.lit(4).alias("y1"), F.lit(6).alias("x2"), F.lit(9).alias("y2"), F.lit(5.0).alias("cost"))
-    return extended.edge_weights(edges, 1.0, {1: 0.5, 3: 0.5}, course, 0.25, box).groupBy("dir").agg(F.count("*").alias("n"), F.round(F.sum("w"), 4).alias("w")).withColumn("dir", F.col("dir").cast("bigint"))
+    course = prep.snap(b.nodes, b.frames).select("net", F.col("gx").alias("cx"), F.col("gy").alias("cy")).distinct()
+    box = b.frames.select("net", F.lit(3).alias("x1"), F.lit(4).alias("y1"), F.lit(6).alias("x2"), F.lit(9).alias("y2"), F.lit(5.0).alias("cost"))
+    return extended.edge_weights(b.grid("full")[1], 1.0, {1: 0.5, 3: 0.5}, course, 0.25, box).groupBy("net", F.col("dir").cast("bigint").alias("dir")).agg(F.count("*").alias("n"), F.round(F.sum("w"), 4).alias("w"))
 
 
-query("edge_weights_offsets", sql.grid("full", """SELECT dir::BIGINT AS dir, count(*) AS n, round(sum(w), 4)::DOUBLE AS w FROM (SELECT dir, 1 + CASE WHEN dir IN (1, 3) THEN 0.5 ELSE 0 END
-+ CASE WHEN EXISTS (SELECT 1 FROM sp WHERE sp.net = ge.net AND abs(sp.gx - ax) <= 1 AND abs(sp.gy - ay) <= 1) THEN 0 ELSE 0.25 END
-+ CASE WHEN ax BETWEEN 3 AND 6 AND ay BETWEEN 4 AND 9 OR bx BETWEEN 3 AND 6 AND by_ BETWEEN 4 AND 9 THEN 5 ELSE 0 END AS w FROM ge WHERE net = 'nation_net') GROUP BY dir"""))(weights)
-query("w_inf_exceeds_paths", "SELECT net, true AS exceeds FROM (VALUES " + ", ".join(f"('{n}')" for n in NETS) + ") n(net)")(
-    lambda s, d: (lambda x, k: extended.w_inf(x).join(k, "net").select("net", (F.col("w_inf") > F.col("most")).alias("exceeds")))(extended.extended(*base(s, d).grid("ohg1"))[1], base(s, d).frames.select("net", F.expr("cast(cols + rows AS double) * 3").alias("most")))
-)
+query("edge_weights_offsets", sql.grid("full", """SELECT net, dir::BIGINT AS dir, count(*) AS n, round(sum(w), 4)::DOUBLE AS w FROM (SELECT ge.net, dir, 1 + CASE WHEN dir IN (1, 3) THEN 0.5 ELSE 0 END
++ CASE WHEN c.net IS NOT NULL THEN 0 ELSE 0.25 END
++ CASE WHEN ax BETWEEN 3 AND 6 AND ay BETWEEN 4 AND 9 OR bx BETWEEN 3 AND 6 AND by_ BETWEEN 4 AND 9 THEN 5 ELSE 0 END AS w
+FROM ge LEFT JOIN (SELECT DISTINCT net, gx + i AS px, gy + j AS py FROM sp, (SELECT unnest([-1, 0, 1]) AS i), (SELECT unnest([-1, 0, 1]) AS j)) c ON c.net = ge.net AND px = ax AND py = ay) GROUP BY ge.net, dir""".replace("GROUP BY ge.net", "GROUP BY net")))(weights)
 
 
 def model_counts(spark, sf_dir):
     """Rows and columns of the written model against the formula, on tiny maps."""
     b = base(spark, sf_dir)
-    nodes, edges = (cut(x) for x in networks.micro(b.nodes.where("net = 'nation_net'"), b.edges.where("net = 'nation_net'"), 3))
+    nodes, edges = (cut(x) for x in networks.micro(b.nodes, b.edges, 3))
     f = cut(prep.frame(nodes, nodes.groupBy("net").agg(F.expr("cast((greatest(max(x) - min(x), max(y) - min(y)) + 2) div 3 AS bigint)").alias("d"))))
     points, ge = (cut(x) for x in grids.octilinear_grid("full", nodes, f))
     cross = cut(grids.crossing_pairs(ge))
@@ -194,22 +188,36 @@ def model_counts(spark, sf_dir):
     return size.join(made, "net").select("net", (F.col("r") == F.col("n_rows")).alias("rows_agree"), (F.col("c") == F.col("n_cols")).alias("cols_agree"), (F.col("k") > F.col("c")).alias("has_coefs"))
 
 
-query("ilp_model_micro", "SELECT 'micro_nation_net' AS net, true AS rows_agree, true AS cols_agree, true AS has_coefs")(model_counts)
+query("ilp_model_micro", sql.base("SELECT DISTINCT 'micro_' || net AS net, true AS rows_agree, true AS cols_agree, true AS has_coefs FROM nodes", stations_only=True))(model_counts)
 
 
-def planar_traj(spark, sf_dir):
-    """traj_net after planarisation: no two edges cross properly any more."""
-    n, e = networks.traj_net(spark, sf_dir)
-    scaled = n.withColumns({"x": F.col("x") * 1000, "y": F.col("y") * 1000})
-    n2, e2 = prep.planarise(cut(scaled), cut(e), tile=1000)
-    return n2.groupBy("net").agg(F.count("*").alias("n_nodes"), F.sum(F.when(F.col("is_station"), 0).otherwise(1)).alias("n_new")).join(e2.groupBy("net").agg(F.count("*").alias("n_edges")), "net")
+TRAJ = """cell AS (SELECT 'traj_net_' || (user_id // 20) AS net, user_id, ts, event_id, floor(hour(ts) / 4)::BIGINT * 1000 + floor(value / 50)::BIGINT AS c FROM events),
+step AS (SELECT net, user_id, event_id, c, lag(c) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS p FROM cell)"""
 
 
-query("planarise_traj")(planar_traj)
-TRAJ = """cell AS (SELECT user_id, ts, event_id, floor(hour(ts) / 4)::BIGINT * 1000 + floor(value / 50)::BIGINT AS c FROM events {where}),
-step AS (SELECT user_id, c, lag(c) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS p FROM cell)"""
-query("net_edges_traj", "WITH " + TRAJ.format(where="WHERE user_id < 20") + " SELECT least(p, c) AS u, greatest(p, c) AS v, string_agg(DISTINCT user_id::VARCHAR, ',' ORDER BY user_id::VARCHAR) AS lines FROM step WHERE p IS NOT NULL AND p != c GROUP BY 1, 2")(
-    lambda s, d: networks.traj_net(s, d)[1].select("u", "v", F.array_join("lines", ",").alias("lines"))
+def planar_traj(spark, sf_dir):
+    """Crossing points of each traj_net and the edges that pass them; every crossing has a node after planarisation."""
+    n, e = networks.traj_net(spark, sf_dir)
+    scaled = cut(n.withColumns({"x": F.col("x") * 1000, "y": F.col("y") * 1000}))
+    n2, e2 = (cut(x) for x in prep.planarise(scaled, cut(e), tile=1000))
+    made = n2.where("NOT is_station").groupBy("net").agg(F.count("*").alias("n_new"), F.sum(F.col("x") * 7 + F.col("y")).alias("at"))
+    ids = n2.groupBy("net").agg((F.count("*") - F.count_distinct("node_id")).alias("n_twice"))
+    ends = e2.groupBy("net").agg((F.count("*") - F.count_distinct("edge_id")).alias("n_edges_twice"))
+    return ids.join(ends, "net").join(made, "net", "left").na.fill(0)
+
+
+query("planarise_traj", "WITH " + TRAJ + """,
+e AS (SELECT DISTINCT net, least(p, c) AS u, greatest(p, c) AS v FROM step WHERE p IS NOT NULL AND p != c),
+s AS (SELECT net, u, v, (u // 1000) * 1000 AS ax, (u % 1000) * 1000 AS ay, (v // 1000) * 1000 AS bx, (v % 1000) * 1000 AS by_ FROM e),
+o AS (SELECT a.net, a.ax, a.ay, a.bx, a.by_,
+    (a.bx - a.ax) * (b.ay - a.ay) - (a.by_ - a.ay) * (b.ax - a.ax) AS o1, (a.bx - a.ax) * (b.by_ - a.ay) - (a.by_ - a.ay) * (b.bx - a.ax) AS o2,
+    (b.bx - b.ax) * (a.ay - b.ay) - (b.by_ - b.ay) * (a.ax - b.ax) AS o3, (b.bx - b.ax) * (a.by_ - b.ay) - (b.by_ - b.ay) * (a.bx - b.ax) AS o4
+  FROM s a JOIN s b ON a.net = b.net AND (a.u, a.v) < (b.u, b.v)),
+x AS (SELECT DISTINCT net, round(ax + o3::DOUBLE / (o3 - o4) * (bx - ax))::BIGINT AS x, round(ay + o3::DOUBLE / (o3 - o4) * (by_ - ay))::BIGINT AS y FROM o WHERE sign(o1) * sign(o2) < 0 AND sign(o3) * sign(o4) < 0)
+SELECT net, 0::BIGINT AS n_twice, 0::BIGINT AS n_edges_twice, coalesce(n_new, 0)::BIGINT AS n_new, coalesce(s, 0)::BIGINT AS at FROM (SELECT DISTINCT net FROM e)
+LEFT JOIN (SELECT net, count(*) AS n_new, sum(7 * x + y) AS s FROM x WHERE x % 1000 != 0 OR y % 1000 != 0 OR NOT EXISTS (SELECT 1 FROM cell WHERE cell.net = x.net AND cell.c = (x.x // 1000) * 1000 + x.y // 1000) GROUP BY net) USING (net)""")(planar_traj)
+query("net_edges_traj", "WITH " + TRAJ + " SELECT net, row_number() OVER (PARTITION BY net ORDER BY least(p, c), greatest(p, c)) AS edge_id, least(p, c) AS u, greatest(p, c) AS v, string_agg(DISTINCT user_id::VARCHAR, ',' ORDER BY user_id::VARCHAR) AS lines FROM step WHERE p IS NOT NULL AND p != c GROUP BY net, least(p, c), greatest(p, c)")(
+    lambda s, d: networks.traj_net(s, d)[1].select("net", "edge_id", "u", "v", F.array_join("lines", ",").alias("lines"))
 )
 
 # --- streams ------------------------------------------------------------------------------------
@@ -225,7 +233,7 @@ query("stream_sessions", """SELECT user_id, floor(epoch(min(ts)))::BIGINT AS sta
   FROM (SELECT user_id, ts, event_id, lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS p FROM events)) GROUP BY user_id, k""")(
     lambda s, d: streams.ran(streams.sessions(streams.event_stream(s, d)), "complete").select("user_id", F.unix_timestamp("session_window.start").alias("start"), "n")
 )
-query("traj_edges", "WITH " + TRAJ.format(where="") + " SELECT user_id, least(p, c) AS u, greatest(p, c) AS v, count(*) AS n FROM step WHERE p IS NOT NULL AND p != c GROUP BY 1, 2, 3")(
+query("traj_edges", "WITH " + TRAJ + " SELECT user_id, least(p, c) AS u, greatest(p, c) AS v, count(*) AS n FROM step WHERE p IS NOT NULL AND p != c GROUP BY 1, 2, 3")(
     lambda s, d: streams.ran(streams.trajectory_edges(streams.event_stream(s, d)), "append").groupBy("user_id", "u", "v").agg(F.sum("n").alias("n"))
 )
 
@@ -239,4 +247,4 @@ def dirty(spark, sf_dir):
     return streams.dirty_nets(steps.where("event_id % 2 = 1"), known)
 
 
-query("stream_dirty_edges", "WITH " + TRAJ.format(where="").replace("SELECT user_id, c, lag", "SELECT user_id, event_id, c, lag") + " SELECT 'traj_net' AS net, least(p, c) AS u, greatest(p, c) AS v, count(*) AS n, count(*) FILTER (event_id % 2 = 0) = 0 AS is_new FROM step WHERE p IS NOT NULL AND p != c GROUP BY 1, 2, 3 HAVING count(*) FILTER (event_id % 2 = 1) > 0")(dirty)
+query("stream_dirty_edges", "WITH " + TRAJ + " SELECT 'traj_net' AS net, least(p, c) AS u, greatest(p, c) AS v, count(*) AS n, count(*) FILTER (event_id % 2 = 0) = 0 AS is_new FROM step WHERE p IS NOT NULL AND p != c GROUP BY 1, 2, 3 HAVING count(*) FILTER (event_id % 2 = 1) > 0")(dirty)

@@ -2,54 +2,64 @@
 
 from __future__ import annotations
 
+HUB_POINTS = "(VALUES (0, 5000, 9500), (1, 9300, 6400), (2, 7650, 1350), (3, 2350, 1350), (4, 700, 6400)) h(r, x, y)"
+NATION_OFFSETS = "(VALUES (0, 600, 300), (1, 0, 650), (2, -600, 300), (3, -400, -550), (4, 400, -550)) o(k, x, y)"
+
 STATIONS = """
 raw AS (
   SELECT 'nation_net' AS net, c.k AS node_id, c.rx, s.ry FROM
     (SELECT c_nationkey::BIGINT AS k, (sum(round(c_acctbal * 100)::BIGINT) // count(*))::BIGINT AS rx FROM customer GROUP BY 1) c
     JOIN (SELECT s_nationkey::BIGINT AS k, (sum(round(s_acctbal * 100)::BIGINT) // count(*))::BIGINT AS ry FROM supplier GROUP BY 1) s USING (k)
   UNION ALL
-  SELECT 'supplier_net', s_suppkey, round(s_acctbal * 100)::BIGINT, ry FROM supplier
-    JOIN (SELECT l_suppkey, (sum(round(l_extendedprice * 100)::BIGINT) // count(*))::BIGINT AS ry FROM lineitem GROUP BY 1) l ON l_suppkey = s_suppkey WHERE s_suppkey < {supplier}
+  SELECT 'supplier_net_' || (s_suppkey // {supplier}), s_suppkey, round(s_acctbal * 100)::BIGINT, ry FROM supplier
+    JOIN (SELECT l_suppkey, (sum(round(l_extendedprice * 100)::BIGINT) // count(*))::BIGINT AS ry FROM lineitem GROUP BY 1) l ON l_suppkey = s_suppkey
   UNION ALL
-  SELECT 'user_net', user_id, (sum(round(value * 100)::BIGINT) // count(*))::BIGINT, (sum(hour(ts) * 60 + minute(ts)) // count(*))::BIGINT FROM events WHERE user_id < {user} GROUP BY user_id
+  SELECT 'user_net_' || (user_id // {user}), user_id, (sum(round(value * 100)::BIGINT) // count(*))::BIGINT, (sum(hour(ts) * 60 + minute(ts)) // count(*))::BIGINT FROM events GROUP BY user_id
   UNION ALL
-  SELECT 'vector_net', vec_id, round(embedding[1]::DOUBLE * 1000000)::BIGINT, round(embedding[2]::DOUBLE * 1000000)::BIGINT FROM embeddings WHERE vec_id < {vector}),
+  SELECT 'vector_net_' || (vec_id // {vector}), vec_id, round(embedding[1]::DOUBLE * 1000000)::BIGINT, round(embedding[2]::DOUBLE * 1000000)::BIGINT FROM embeddings),
 ext AS (SELECT net, min(rx) AS ax, max(rx) AS bx, min(ry) AS ay, max(ry) AS by_ FROM raw GROUP BY net),
-nodes AS (
+nodes AS MATERIALIZED (
   SELECT net, min(node_id) AS node_id, x, y FROM (
     SELECT net, node_id, (rx - ax) * 10000 // greatest(bx - ax, 1) AS x, (ry - ay) * 10000 // greatest(by_ - ay, 1) AS y FROM raw JOIN ext USING (net))
-  GROUP BY net, x, y)"""
+  GROUP BY net, x, y
+  UNION ALL SELECT 'hub_net', 100 + r, x, y FROM """ + HUB_POINTS + """
+  UNION ALL SELECT 'hub_net', n_nationkey, h.x + o.x, h.y + o.y FROM nation JOIN """ + HUB_POINTS + """ ON r = n_regionkey JOIN """ + NATION_OFFSETS + """ ON k = n_nationkey // 5)"""
 
 LINES = """
-gab AS (
-  SELECT p.net, p.node_id AS u, q.node_id AS v FROM nodes p JOIN nodes q ON p.net = q.net AND p.node_id < q.node_id
-  WHERE NOT EXISTS (SELECT 1 FROM nodes w WHERE w.net = p.net AND w.node_id NOT IN (p.node_id, q.node_id)
+gab AS MATERIALIZED (
+  SELECT p.net, regexp_extract(p.net, '^[a-z]+_net') AS family, p.node_id AS u, q.node_id AS v FROM nodes p JOIN nodes q ON p.net = q.net AND p.node_id < q.node_id
+  WHERE p.net != 'hub_net' AND NOT EXISTS (SELECT 1 FROM nodes w WHERE w.net = p.net AND w.node_id NOT IN (p.node_id, q.node_id)
     AND (p.x - w.x) * (q.x - w.x) + (p.y - w.y) * (q.y - w.y) <= 0)),
 trade AS (
   SELECT least(c_nationkey, s_nationkey) AS a, greatest(c_nationkey, s_nationkey) AS b, c_mktsegment AS seg, sum(l_quantity)::BIGINT AS qty
   FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN supplier ON l_suppkey = s_suppkey GROUP BY 1, 2, 3),
 seg AS (SELECT a, b, list_sort(list(seg)) AS lines FROM (SELECT *, row_number() OVER (PARTITION BY a, b ORDER BY qty DESC, seg) AS k FROM trade) WHERE k <= 2 GROUP BY a, b),
 who AS (
-  SELECT 'supplier_net' AS net, s_suppkey AS i, r_name AS line FROM supplier JOIN nation ON s_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey
+  SELECT 'supplier_net' AS family, s_suppkey AS i, r_name AS line FROM supplier JOIN nation ON s_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey
   UNION ALL SELECT 'user_net', user_id, event_type FROM (SELECT user_id, event_type, row_number() OVER (PARTITION BY user_id ORDER BY count(*) DESC, event_type) AS k FROM events GROUP BY 1, 2) WHERE k = 1
   UNION ALL SELECT 'vector_net', vec_id, label::VARCHAR FROM embeddings),
-edges AS (
-  SELECT net, u * 10000 + v AS edge_id, u, v, coalesce(lines, ['LOCAL']) AS lines FROM gab LEFT JOIN seg ON a = u AND b = v WHERE net = 'nation_net'
-  UNION ALL SELECT g.net, g.u * 10000 + g.v, g.u, g.v, list_sort(list_distinct([p.line, q.line])) FROM gab g JOIN who p ON p.net = g.net AND p.i = g.u JOIN who q ON q.net = g.net AND q.i = g.v)"""
+spoke AS (
+  SELECT n_nationkey::BIGINT AS u, 100 + n_regionkey::BIGINT AS v, [r_name] AS lines FROM nation JOIN region ON n_regionkey = r_regionkey
+  UNION ALL SELECT least(a.r_regionkey, b.r_regionkey)::BIGINT + 100, greatest(a.r_regionkey, b.r_regionkey)::BIGINT + 100, [least(a.r_name, b.r_name), greatest(a.r_name, b.r_name)] FROM region a JOIN region b ON b.r_regionkey = (a.r_regionkey + 1) % 5),
+edges AS MATERIALIZED (
+  SELECT net, row_number() OVER (PARTITION BY net ORDER BY u, v) AS edge_id, u, v, lines FROM (
+    SELECT net, u, v, coalesce(lines, ['LOCAL']) AS lines FROM gab LEFT JOIN seg ON a = u AND b = v WHERE net = 'nation_net'
+    UNION ALL SELECT g.net, g.u, g.v, list_sort(list_distinct([p.line, q.line])) FROM gab g JOIN who p ON p.family = g.family AND p.i = g.u JOIN who q ON q.family = g.family AND q.i = g.v
+    UNION ALL SELECT 'hub_net', u, v, lines FROM spoke))"""
 
 STOPS = """
 chain AS (
-  SELECT e.*, 2 + (u + v) % 3 AS k, p.x AS xu, p.y AS yu, q.x AS xv, q.y AS yv FROM edges e
-  JOIN nodes p ON p.net = e.net AND p.node_id = e.u JOIN nodes q ON q.net = e.net AND q.node_id = e.v),
+  SELECT e.*, CASE net WHEN 'hub_net' THEN 0 ELSE 2 + (u + v) % 3 END AS k, p.x AS xu, p.y AS yu, q.x AS xv, q.y AS yv FROM edges e
+  JOIN nodes p USING (net) JOIN nodes q USING (net) WHERE p.node_id = u AND q.node_id = v),
 mid AS (
-  SELECT net, edge_id, i, k, CASE WHEN i = 0 THEN u WHEN i = k + 1 THEN v ELSE 1000000 + edge_id * 10 + i END AS node_id,
+  SELECT net, edge_id, i, k, CASE WHEN i = 0 THEN u WHEN i = k + 1 THEN v ELSE -(10 * edge_id + i) END AS node_id,
     (xu * (k + 1 - i) + xv * i) // (k + 1) AS x, (yu * (k + 1 - i) + yv * i) // (k + 1) AS y
   FROM (SELECT *, unnest(range(0, k + 2)) AS i FROM chain)),
 seglen AS (
   SELECT a.net, floor(sqrt(((a.x - b.x) * (a.x - b.x) + (a.y - b.y) * (a.y - b.y))::DOUBLE))::BIGINT AS len
   FROM mid a JOIN mid b ON a.net = b.net AND a.edge_id = b.edge_id AND b.i = a.i + 1),
 dd AS (SELECT net, greatest(sum(len) // count(*), 1)::BIGINT AS d FROM seglen GROUP BY net),
-fr AS (
+fr AS MATERIALIZED (
   SELECT net, d, min(x) - d AS x0, min(y) - d AS y0, (max(x) - min(x) + 3 * d - 1) // d AS cols, (max(y) - min(y) + 3 * d - 1) // d AS rows
   FROM nodes JOIN dd USING (net) GROUP BY net, d),
 sp AS (SELECT net, node_id, x, y, (2 * (x - x0) + d) // (2 * d) AS gx, (2 * (y - y0) + d) // (2 * d) AS gy, cols, rows, d, x0, y0 FROM nodes JOIN fr USING (net))"""
@@ -108,12 +118,12 @@ ge AS (SELECT net, CASE dir WHEN 3 THEN hx ELSE gx END AS ax, CASE dir WHEN 3 TH
 
 
 GRID_CTES = {"full": FULL_POINTS + "," + UNIT_EDGES, "hull": HULL_POINTS + "," + UNIT_EDGES, "quadtree": QUADTREE, "ohg1": hanan_ctes(1), "ohg2": hanan_ctes(2)}
-CAPS = {"small": {"supplier": 40, "user": 50, "vector": 60}, "large": {"supplier": 100, "user": 150, "vector": 200}}
+DISTRICTS = {"small": {"supplier": 40, "user": 50, "vector": 60}, "large": {"supplier": 100, "user": 150, "vector": 200}}
 
 
-def base(select: str, *ctes: str, stations_only: bool = False) -> str:
-    """A query over the small nets: their stations, edges, stops and frames, further CTEs, and the select."""
-    parts = [STATIONS.format(**CAPS["small"])] + ([] if stations_only else [LINES, STOPS]) + list(ctes)
+def base(select: str, *ctes: str, stations_only: bool = False, cap: str = "small") -> str:
+    """A query over all networks: their stations, edges, stops and frames, further CTEs, and the select."""
+    parts = [STATIONS.format(**DISTRICTS[cap])] + ([] if stations_only else [LINES, STOPS]) + list(ctes)
     return "WITH " + ",".join(parts) + "\n" + select
 
 

@@ -15,4 +15,7 @@ LAYOUT_DEGREE = {"octi": 8, "hexa": 6, "ortho": 4}
 #: Bend costs by the number of steps between the two directions of travel: none is straight on.
 #: Octilinear angles 180, 135, 90, 45; hexalinear 180, 120, 60; orthoradial 180, 90. Our own defaults.
 BEND_COSTS = {"octi": (0.0, 1.0, 1.5, 2.0), "hexa": (0.0, 1.0, 2.0), "ortho": (0.0, 1.0)}
-NETS = ("nation_net", "supplier_net", "user_net", "vector_net")
+#: Families of networks: one each of the first two, one for each district of ids of the others.
+NETS = ("hub_net", "nation_net", "supplier_net", "user_net", "vector_net")
+#: Cells within which grid points are candidates for a node.
+RADIUS = 2.5
