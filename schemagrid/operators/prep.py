@@ -63,7 +63,9 @@ def rotation(nodes: DataFrame, edges: DataFrame) -> DataFrame:
     """
     w = Window.partitionBy("net", "node_id")
     half = F.expr("CASE WHEN dy > 0 OR (dy = 0 AND dx > 0) THEN 0 ELSE 1 END")
-    order = w.orderBy(half, F.round(F.atan2(F.col("dy").cast("double"), F.col("dx").cast("double")), 10), "edge_id")
+    # due west opens the lower half plane, where atan2 would put it last
+    angle = F.when(F.expr("dy = 0 AND dx < 0"), -4.0).otherwise(F.round(F.atan2(F.col("dy").cast("double"), F.col("dx").cast("double")), 10))
+    order = w.orderBy(half, angle, "edge_id")
     h = half_edges(edges, nodes)
     return h.select("net", "node_id", "edge_id", F.row_number().over(order).alias("pos"), F.count("*").over(w).cast("int").alias("deg"))
 

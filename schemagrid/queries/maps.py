@@ -68,7 +68,7 @@ query("padded_bbox_all", sql.base("SELECT net, d, x0, y0, cols, rows FROM fr"))(
 query("snap_all", sql.base("SELECT net, node_id, gx, gy FROM sp"))(lambda s, d: (lambda b: prep.snap(b.nodes, b.frames).select("net", "node_id", F.col("gx").cast("bigint"), F.col("gy").cast("bigint")))(base(s, d)))
 HALVES = """
 he AS (SELECT net, edge_id, unnest([u, v]) AS node_id, unnest([xv - xu, xu - xv]) AS dx, unnest([yv - yu, yu - yv]) AS dy FROM chain),
-rot AS MATERIALIZED (SELECT net, node_id, edge_id, row_number() OVER (PARTITION BY net, node_id ORDER BY CASE WHEN dy > 0 OR dy = 0 AND dx > 0 THEN 0 ELSE 1 END, round(atan2(dy, dx), 10), edge_id) AS pos, count(*) OVER (PARTITION BY net, node_id) AS deg FROM he)"""
+rot AS MATERIALIZED (SELECT net, node_id, edge_id, row_number() OVER (PARTITION BY net, node_id ORDER BY CASE WHEN dy > 0 OR dy = 0 AND dx > 0 THEN 0 ELSE 1 END, CASE WHEN dy = 0 AND dx < 0 THEN -4 ELSE round(atan2(dy, dx), 10) END, edge_id) AS pos, count(*) OVER (PARTITION BY net, node_id) AS deg FROM he)"""
 query("rotation_all", sql.base("SELECT net, node_id, edge_id, pos, deg FROM rot", HALVES))(
     lambda s, d: (lambda b: prep.rotation(b.nodes, b.edges).select("net", "node_id", "edge_id", F.col("pos").cast("bigint"), F.col("deg").cast("bigint")))(base(s, d))
 )

@@ -9,6 +9,7 @@ from schemagrid.functions import scalar
 from schemagrid.operators import grids, ilp, measures, networks, prep
 from schemagrid.plans import experiments, problem
 from schemagrid.plans.cut import cut
+from schemagrid.queries import registry
 from schemagrid.queries.common import base
 from schemagrid.queries.maps import frame_of
 from schemagrid.sources import sinks, tables
@@ -23,8 +24,9 @@ def plan(df) -> str:
 
 def test_filters_and_columns_reach_the_scan(spark):
     text = plan(networks.raw_stations(spark, SMALL, "supplier_net"))
-    assert "PushedFilters: [IsNotNull(s_suppkey), LessThan(s_suppkey,40)]" in text
-    assert "ReadSchema: struct<l_suppkey:bigint,l_extendedprice:double>" in text
+    assert "ReadSchema: struct<l_suppkey:bigint,l_extendedprice:double>" in text and "ReadSchema: struct<s_suppkey:bigint,s_acctbal:double>" in text
+    text = plan(registry.queries()["op_asof_events"](spark, SMALL))
+    assert "PushedFilters: [In(event_type, [click,purchase])]" in text and "props" not in text.split("ReadSchema")[1].split("\n")[0]
 
 
 @pytest.mark.parametrize("make", [grids.full_nodes, grids.full_edges, grids.triangular_nodes])

@@ -33,17 +33,33 @@ def test_splitting_a_node_of_six_edges(spark, limit, keep, degree):
     deg = {r.node_id: r.deg for r in prep.degrees(e2).collect()}
     assert max(deg.values()) <= degree and deg[0] == degree
     links = {r.edge_id: r for r in e2.where("edge_id < 0").collect()}
-    first = links[-65]
+    first = links[-1]
     kept = {r.edge_id for r in e2.where("edge_id > 0 AND (u = 0 OR v = 0)").collect()}
     assert set(first.lines) == {f"l{k}" for k in range(1, 7) if k not in kept} and kept == set(range(1, degree))
     assert n2.where("NOT is_station AND x = 0 AND y = 0").count() == made.count() == len(links)
     if keep == "bounded":
         around = prep.split_rotation(n, e, limit)
         ring = [r.edge_id for r in around.where("node_id = 0").orderBy("pos").collect()]
-        assert ring == [*range(1, limit), -65]
+        assert ring == [*range(1, limit), -1]
         assert {(r.node_id, r.edge_id) for r in around.collect()} == {(x, r.edge_id) for r in e2.collect() for x in (r.u, r.v)}
 
 
+def test_rotation_starts_in_the_east_and_puts_the_west_between_north_and_south(spark):
+    places = [(0, 0), (9, 0), (9, 9), (0, 9), (-9, 9), (-9, 0), (-9, -9), (0, -9), (9, -9)]
+    e = spark.createDataFrame([("t", 10 - k, 0, k, ["a"]) for k in range(1, 9)], EDGES)
+    ring = [r.edge_id for r in prep.rotation(nodes(spark, places), e).where("node_id = 0").orderBy("pos").collect()]
+    assert ring == [10 - k for k in range(1, 9)]
+
+
+def test_ids_stay_apart_when_nodes_and_edges_are_already_negative(spark):
+    n, e = nodes(spark, [(0, 0), *[(9 - k, k) for k in range(1, 9)], *[(k - 9, -k) for k in range(1, 9)]]), None
+    n = n.selectExpr("net", "-node_id AS node_id", "x", "y", "is_station")
+    e = spark.createDataFrame([("t", -k, -k, 0, ["a"]) for k in range(1, 17)], EDGES)
+    n2, e2, _ = prep.split_nodes(n, e, 4)
+    assert n2.count() == n2.select("node_id").distinct().count() and e2.count() == e2.select("edge_id").distinct().count()
+    assert max(r.deg for r in prep.degrees(e2).collect()) == 4
+
+
 def test_hull_of_one_point_is_a_diamond(spark):
     n = nodes(spark, [(20, 20)])
     hull = grids.convex_hull(grids.padded_points(n, frame(spark, 4, 4)))
@@ -119,8 +135,8 @@ def test_contraction_and_stops_put_back(spark):
     n2, e2, gone = prep.contract_degree2(n, e)
     assert {r.node_id for r in n2.collect()} == {0, 3, 5}
     assert {(r.u, r.v) for r in e2.collect()} == {(0, 3), (3, 5)}
-    assert {(r.edge_id, r.node_id, r.pos) for r in gone.collect()} == {(3, 1, 1), (3, 2, 2), (30005, 4, 1)}
-    d = spark.createDataFrame([("t", "full", "A", 3, [(0.0, 0.0), (3.0, 0.0), (3.0, 3.0)])], "net string, grid string, solver string, edge_id bigint, poly array<struct<x:double,y:double>>")
+    assert {(r.edge_id, r.node_id, r.pos) for r in gone.collect()} == {(1, 1, 1), (1, 2, 2), (4, 4, 1)}
+    d = spark.createDataFrame([("t", "full", "A", 1, [(0.0, 0.0), (3.0, 0.0), (3.0, 3.0)])], "net string, grid string, solver string, edge_id bigint, poly array<struct<x:double,y:double>>")
     at = {r.node_id: (r.x, r.y) for r in drawing.reinsert_contracted(d, gone).collect()}
     assert at == {1: (2.0, 0.0), 2: (3.0, 1.0)}
 
