@@ -8,10 +8,10 @@ Relations: (1) n-grams exploded from the documents, (2) counts of n-grams, parti
 (3) documents. 1 is grouped within blocks of documents, sent to the partition of its hash, summed
 to 2, joined back there, and the counts return to the block they came from, where they meet 3 and are
 summed by document. Each of these is a Spark shuffle on a key; the rows are packed, as arrays of sorted
-hashes (``KEY_BITS`` bits) of one block and one hash range, since one row for each n-gram would take many
+64-bit hashes of one block and one hash range, since one row for each n-gram would take many
 times the input. A block sends each of its n-grams once, however frequent, so no frequent n-gram
-makes a large group; ranges of hashes are equally full. The number of ranges is a multiple of the session's
-number of shuffle partitions, which grows with the input.
+makes a large group; ranges of hashes are equally full. The number of ranges follows the number of words, so that a
+range has about ``RANGE_GRAMS`` n-grams at most, whatever the session's number of shuffle partitions. Counts have 64 bits.
 
 The documents are read twice and cut into the same blocks: reading must be deterministic, as it is
 for files; a block whose two readings differ raises an error.
@@ -36,7 +36,7 @@ from . import common
 from .common import Texts, Words, ngram_hashes, sums_by
 from .decontamination import WORD_SQL
 
-MIN_COUNT, BACKOFF, BLOCK_BYTES, RANGES, ORDER, KEY_BITS = 2, 0.4, 5 << 20, 8, 3, 56
+MIN_COUNT, BACKOFF, BLOCK_BYTES, RANGES, RANGE_GRAMS, ORDER, KEY_BITS = 2, 0.4, 5 << 20, 8, 4_000_000, 3, 64
 
 
 class Grams:
@@ -57,7 +57,7 @@ class Grams:
         none = [np.zeros(0, np.int32)]
         self.bounds = np.concatenate([[0], np.cumsum(np.concatenate(n_words or none))]).astype(np.int64)
         self.starts = [np.concatenate(x or none) for x in starts]
-        self.every = np.concatenate([g for x in keys for g in x] or [np.zeros(0, np.uint64)]) >> np.uint64(64 - KEY_BITS)
+        self.every = np.concatenate([g for x in keys for g in x] or [np.zeros(0, np.uint64)])
         ordered = np.sort(self.every)
         new = np.flatnonzero(np.concatenate([[True], ordered[1:] != ordered[:-1]])) if len(ordered) else np.zeros(0, np.int64)
         self.keys, self.counts = ordered[new], np.diff(new, append=len(ordered))
@@ -88,12 +88,12 @@ def unpacked_keys(data: bytes, n: int) -> np.ndarray:
 
 
 def packed_counts(counts: np.ndarray) -> bytes:
-    return pa.compress(np.ascontiguousarray(counts.astype("<u4").view(np.uint8).reshape(-1, 4).T).tobytes(), "zstd", asbytes=True)
+    return pa.compress(np.ascontiguousarray(counts.astype("<u8").view(np.uint8).reshape(-1, 8).T).tobytes(), "zstd", asbytes=True)
 
 
 def unpacked_counts(data: bytes, n: int) -> np.ndarray:
-    planes = np.frombuffer(pa.decompress(data, 4 * n, "zstd", asbytes=True), np.uint8).reshape(4, n)
-    return np.ascontiguousarray(planes.T).reshape(-1).view("<u4").astype(np.int64)
+    planes = np.frombuffer(pa.decompress(data, 8 * n, "zstd", asbytes=True), np.uint8).reshape(8, n)
+    return np.ascontiguousarray(planes.T).reshape(-1).view("<u8").astype(np.int64)
 
 
 def blocks(batches: Iterator[pa.RecordBatch], most: int = BLOCK_BYTES) -> Iterator[tuple[int, list[pa.RecordBatch]]]:
@@ -119,13 +119,12 @@ def scores(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", m
     """id_col, n_words, n_by_3, n_by_2, n_by_1 (words scored by each order), score, mean_score."""
     spark = docs.sparkSession
     rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"))
-    ranges = max(1, RANGES * int(spark.conf.get("spark.sql.shuffle.partitions")))
-
     def count_words(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         n = sum(len(Words(part)) for batch in batches for _, _, part in Texts.of(batch.column(0)).slices())
         yield pa.RecordBatch.from_arrays([pa.array([n])], names=["n"])
 
     total = rows.select("text").mapInArrow(count_words, "n long").agg(F.sum("n")).first()[0] or 0
+    ranges = max(1, RANGES * int(spark.conf.get("spark.sql.shuffle.partitions")), ORDER * total // RANGE_GRAMS)
 
     def requests(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         edges = np.array([(k << KEY_BITS) // ranges for k in range(ranges)], np.uint64)
@@ -144,9 +143,9 @@ def scores(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", m
         order = np.argsort(every, kind="stable")
         first = np.concatenate([[True], every[order][1:] != every[order][:-1]])
         group = np.cumsum(first) - 1
-        sums = np.bincount(group, np.concatenate(counts)[order]).astype(np.int64)
+        sums = np.add.reduceat(np.concatenate(counts)[order], np.flatnonzero(first))
         total_of = np.empty(len(every), np.int64)
-        total_of[order] = np.minimum(sums[group], 2**32 - 1)
+        total_of[order] = sums[group]
         ends = np.cumsum([0, *pdf["n"]])
         return pd.DataFrame({"block": pdf["block"], "bucket": pdf["bucket"], "n": pdf["n"], "counts": [packed_counts(total_of[a:b]) for a, b in zip(ends[:-1], ends[1:])]})
 
