@@ -11,12 +11,13 @@ The trees are unrolled into one array: row = the longest context that any langua
 column = the byte, with one code length for each language side by side, so that each byte costs
 one lookup.
 
-The trees are fitted on at most ``PER_LANG`` texts of each language, of at most ``MOST_CHARS`` characters, those with the
-least hash of their id. A-Z are lower-cased.
+The trees are fitted on at most ``PER_LANG`` texts of each language, those with the least hash of id and text; of a text
+of more than ``MOST_CHARS`` characters a stretch of that many, from a place that its hash names. A-Z are lower-cased. These
+bounds hold for learning only: whole texts are priced.
 
 Defined results: null, empty and letterless texts are 'und' with score 0; equal code lengths give
-the first language in order; without any labelled text all are 'und'; repeated rows repeat; a row
-without id is not held out and not learned from.
+the first language in order; without any labelled text all are 'und'; repeated rows repeat, and are learned from once;
+rows of one id with different texts are different texts; a row without id is not held out and not learned from.
 """
 
 from __future__ import annotations
@@ -30,7 +31,7 @@ from pyspark.sql import types as T
 from . import common
 from .common import Texts
 
-ORDER, PER_LANG, MOST_CHARS, LEAST_SEEN = 3, 400, 20_000, 2
+ORDER, PER_LANG, MOST_CHARS = 3, 400, 20_000
 
 
 class Trees:
@@ -51,8 +52,7 @@ class Trees:
         grams: dict[str, np.ndarray] = {}
         for k, parts in joined.items():
             grams[k] = np.concatenate([self.grams(symbol[p]) for p in parts]) if parts else np.zeros(0, np.int64)
-        contexts, seen = np.unique(np.concatenate([np.zeros(0, np.int64), *(g // a for g in grams.values())]), return_counts=True)
-        contexts = contexts[seen >= LEAST_SEEN]
+        contexts = np.unique(np.concatenate([np.zeros(0, np.int64), *(g // a for g in grams.values())]))
         self.row = (np.arange(a**3, dtype=np.int32) % (a * a)) + len(contexts)
         self.row[contexts] = np.arange(len(contexts))
         self.cost = np.stack([self.lengths(grams[k], contexts) for k in self.langs], axis=-1).reshape(-1, len(self.langs)) if self.langs else np.zeros((0, 0), np.float32)
@@ -119,18 +119,20 @@ def has_letter(texts: Texts) -> np.ndarray:
 def training_texts(docs: DataFrame, id_col: str, text_col: str, lang_col: str, per_lang: int, most_chars: int) -> dict[str, list[bytes]]:
     """At most per_lang texts of each language: bounded by parameters, however many rows there are."""
     rows = docs.select(F.col(id_col).alias("i"), F.col(lang_col).alias("lang"), F.col(text_col).alias("t")).where("i IS NOT NULL AND lang IS NOT NULL AND t IS NOT NULL AND t != ''")
-    rows = rows.where(F.length("t") <= most_chars)
-    narrow = rows.select("i", "lang", F.xxhash64("i").alias("h"))
+    rows = rows.withColumn("h", F.xxhash64("i", "t"))
+    narrow = rows.select("i", "lang", "h").distinct()
     # a language of many texts is first cut to about four times what is needed, by its hashes, so that no
     # task ranks more than that; were fewer left than needed (a chance of nothing), fewer would be learned from
     many = F.broadcast(narrow.groupBy("lang").agg(F.count("*").alias("c")))
     few = narrow.join(many, "lang").where(F.col("h").cast("double") / 2.0**64 + 0.5 < 4.0 * per_lang / F.col("c"))
     order = Window.partitionBy("lang").orderBy("h", "i")
-    chosen = few.withColumn("n", F.row_number().over(order)).where(F.col("n") <= per_lang)
+    chosen = few.withColumn("n", F.row_number().over(order)).where(F.col("n") <= per_lang).select("i", "lang", "h")
+    begin = F.pmod(F.col("h"), F.greatest(F.length("t") - most_chars, F.lit(0)) + 1).cast("int") + 1
+    found = rows.join(F.broadcast(chosen), ["i", "lang", "h"], "left_semi").select("lang", "i", "h", F.substring(F.col("t"), begin, F.lit(most_chars)).alias("t"))
     texts: dict[str, dict] = {}
-    for r in rows.join(F.broadcast(chosen.select("i", "lang").distinct()), ["i", "lang"], "left_semi").toLocalIterator():
-        texts.setdefault(r.lang, {})[r.i] = r.t.encode()
-    return {k: [v[i] for i in sorted(v)] for k, v in texts.items()}
+    for r in found.dropDuplicates(["lang", "i", "h"]).toLocalIterator():
+        texts.setdefault(r.lang, {})[r.h, r.i] = r.t.encode()
+    return {k: [v[x] for x in sorted(v)] for k, v in texts.items()}
 
 
 def identified(
