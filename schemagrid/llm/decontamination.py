@@ -4,7 +4,9 @@ Each window of ``span`` words (10) holds ``span - k + 1`` k-grams (k = 5); the l
 them is kept, the rightmost one if several are equal. A document and an item that share ``span``
 words share those hashes in the same order, so both keep the same k-gram: no shared span is
 missed. Each kept k-gram of a document is looked up among the kept ones of the items, and a hit
-is extended word by word to both sides; only runs of at least ``span`` equal words count. An item
+is extended to both sides: each window of ``span`` words around it is looked up among the windows
+of the items by its hash, and then compared word by word; hit windows that follow one another make
+one run. Texts of repeated words thus take linear time, however often a k-gram stands in an item. An item
 of fewer words is one window of its own length, looked up by the hash of all its words and
 compared word by word.
 
@@ -30,7 +32,7 @@ from pyspark.sql import types as T
 from . import common
 from .common import HashSet, Texts, Words, ngram_hashes
 
-SPAN, K, BLOCK_WORDS = 10, 5, 2_000_000
+SPAN, K, BLOCK_WORDS, MOST_KEPT = 10, 5, 2_000_000, 100_000
 
 
 def winnowed(hashes: np.ndarray, group: np.ndarray, size: int) -> np.ndarray:
@@ -60,9 +62,12 @@ class Index:
         long = whole[words.counts()[words.doc[whole]] >= span]
         picked = long[winnowed(grams[long], words.doc[long], span - k + 1)]
         self.grams = HashSet(grams[picked])
-        self.at: dict[int, list[tuple[int, int]]] = {}
-        for p in picked.tolist():
-            self.at.setdefault(int(grams[p]), []).append((int(words.doc[p]), p - int(words.bounds[words.doc[p]])))
+        every = np.flatnonzero(words.doc[: max(0, len(h) - span + 1)] == words.doc[span - 1 :]) if len(h) >= span else np.zeros(0, np.int64)
+        windows = hashes_at(h, every, span)
+        order = np.argsort(windows, kind="stable")
+        self.windows, self.window_item = windows[order], words.doc[every[order]].astype(np.int32)
+        self.window_at = (every[order] - words.bounds[words.doc[every[order]]]).astype(np.int32)
+        self.kept: dict[bytes, frozenset[int]] = {}  # items of windows that were met
         self.short: dict[int, tuple[HashSet, dict[int, list[int]]]] = {}
         for i, count in enumerate(words.counts().tolist()):
             if 0 < count < span:
@@ -83,24 +88,25 @@ class Index:
             whole = np.flatnonzero(words.doc[: len(grams)] == words.doc[self.k - 1 :])
             kept = whole[winnowed(grams[whole], words.doc[whole], self.span - self.k + 1)]
             kept = kept[self.grams.where(grams[kept])]
-            covered: dict[tuple[int, int], int] = {}  # the end of the last run on a diagonal
-            for p in kept.tolist():
-                doc = int(words.doc[p])
-                low, high = int(words.bounds[doc]), int(words.bounds[doc + 1])
-                for item, q in self.at[int(grams[p])]:
-                    if p < covered.get((item, p - q), -1):
-                        continue
-                    b = self.words[item]
-                    x, y = p, q
-                    while x > low and y > 0 and words.word(x - 1) == b[y - 1]:
-                        x, y = x - 1, y - 1
-                    e, f = p, q
-                    while e < high and f < len(b) and words.word(e) == b[f]:
-                        e, f = e + 1, f + 1
-                    if e - x >= self.span and e > p:
-                        covered[item, p - q] = e
-                        hit[x:e] = True
-                        found[doc].add(item)
+            around = (kept[:, None] - np.arange(self.span - self.k + 1)).ravel()
+            doc = np.repeat(words.doc[kept], self.span - self.k + 1)
+            starts = np.unique(around[(around >= words.bounds[doc]) & (around + self.span <= words.bounds[doc + 1])])
+            hashes = hashes_at(h, starts, self.span)
+            place = np.searchsorted(self.windows, hashes)
+            there = np.flatnonzero(self.windows[np.minimum(place, len(self.windows) - 1)] == hashes) if len(self.windows) else place[:0]
+            edges, before = np.zeros(len(words) + 1, np.int64), (-1, set())
+            for p, first in zip(starts[there].tolist(), place[there].tolist()):
+                key, doc = b" ".join(words.words(p, p + self.span)), int(words.doc[p])
+                if before[0] != doc:
+                    before = doc, set()
+                items = self.items_of(key, first)
+                if items:
+                    edges[p] += 1
+                    edges[p + self.span] -= 1
+                    if key not in before[1]:
+                        before[1].add(key)
+                        found[doc] |= items
+            hit |= np.cumsum(edges[:-1]) > 0
         for count, (keys, by) in self.short.items():
             grams = ngram_hashes(h, count)
             if not len(grams):
@@ -114,6 +120,26 @@ class Index:
         return hit, found
 
 
+    def items_of(self, key: bytes, first: int) -> frozenset[int]:
+        """The items that hold the window ``key``, whose hash stands from position ``first`` on."""
+        if key not in self.kept:
+            if len(self.kept) >= MOST_KEPT:
+                self.kept.clear()
+            last = int(np.searchsorted(self.windows, self.windows[first], "right"))
+            some = zip(self.window_item[first:last].tolist(), self.window_at[first:last].tolist())
+            self.kept[key] = frozenset(i for i, at in some if b" ".join(self.words[i][at : at + self.span]) == key)
+        return self.kept[key]
+
+
+def hashes_at(h: np.ndarray, starts: np.ndarray, n: int) -> np.ndarray:
+    """Hash of the n words from each start on."""
+    with np.errstate(over="ignore"):
+        out = np.full(len(starts), np.uint64(n))
+        for k in range(n):
+            out = common.mixed(out * np.uint64(common.BASE) + h[starts + k])
+    return out
+
+
 def item_blocks(benchmark: DataFrame, id_col: str, text_col: str, most: int) -> Iterator[list[tuple[list[int], bytes]]]:
     """Different word sequences with their ids, in blocks of at most ``most`` words (one item at least)."""
     block: dict[bytes, set[int]] = {}
