@@ -2,8 +2,9 @@
 
 A document longer than the largest length is cut into pieces of that length and a rest. Pieces
 are placed in decreasing order: into the open bin that they leave the least room in, else into a
-new bin. Which size a new bin gets is tried in several ways over the same pieces: the size whose
-cost for each token it can still get is least, and each permitted size as the usual one. Each
+new bin. The size of a new bin is chosen for all sizes jointly: each size that holds the piece is filled, on trial, with the
+longest pieces that still wait and fit; the bin whose cost for each token in it is least, after downsizing, is opened. Against the
+waste of that greedy choice the same pieces are also packed with each permitted size as the usual one. Each
 finished packing is downsized (every bin to the smallest size that holds its contents), and the
 one of least total cost stays. Cost of a sequence of length c: c + c*c / knee, the linear and the
 attention part of a training step.
@@ -36,13 +37,40 @@ def cost(capacity: float, knee: float = KNEE) -> float:
     return capacity + capacity * capacity / knee
 
 
-def best_fit(lengths: list[int], order: list[int], opening: Callable[[int, int], int]) -> tuple[list[int], list[int]]:
-    """The bin of each piece, and the contents of each bin. opening(length, tokens still to place) is a new bin's size."""
+class Waiting:
+    """Lengths of the pieces that are not yet placed: how many of each, and a bit for each length there is."""
+
+    def __init__(self, lengths: list[int]):
+        self.count: dict[int, int] = {}
+        self.mask = 0
+        for n in lengths:
+            if n not in self.count:
+                self.count[n] = 0
+                self.mask |= 1 << n
+            self.count[n] += 1
+
+    def take(self, n: int) -> None:
+        self.count[n] -= 1
+        if not self.count[n]:
+            self.mask ^= 1 << n
+
+    def rest(self, free: int) -> int:
+        """The room that is left once the longest pieces that fit have been put in, in turn."""
+        below = free + 1
+        while free and (fits := self.mask & ((1 << min(below, free + 1)) - 1)):
+            below = fits.bit_length() - 1
+            free -= below * min(self.count[below], free // below)
+        return free
+
+
+def best_fit(lengths: list[int], order: list[int], opening: Callable[[int, Waiting], int]) -> tuple[list[int], list[int]]:
+    """The bin of each piece, and the contents of each bin. opening(length, pieces that wait besides) is a new bin's size."""
     bins, load = [0] * len(lengths), []
     room: dict[int, list[int]] = {}
-    mask, left = 0, sum(lengths)  # bit r of mask: some bin has room for r
+    mask, waiting = 0, Waiting(lengths)  # bit r of mask: some bin has room for r
     for i in order:
         n = lengths[i]
+        waiting.take(n)
         fits = mask >> n
         if fits:
             r = n + (fits & -fits).bit_length() - 1
@@ -50,11 +78,10 @@ def best_fit(lengths: list[int], order: list[int], opening: Callable[[int, int],
             if not room[r]:
                 mask ^= 1 << r
         else:
-            b, r = len(load), opening(n, left)
+            b, r = len(load), opening(n, waiting)
             load.append(0)
         bins[i] = b
         load[b] += n
-        left -= n
         r -= n
         if r:
             room.setdefault(r, []).append(b)
@@ -64,18 +91,25 @@ def best_fit(lengths: list[int], order: list[int], opening: Callable[[int, int],
 
 def pack(lengths: list[int], capacities: tuple[int, ...] = CAPACITIES, knee: float = KNEE) -> tuple[list[int], list[int], list[int]]:
     """For pieces of 1 to max(capacities) tokens: the bin of each, contents and size of each bin."""
-    sizes = np.array(sorted(capacities))
-    costs = [cost(c, knee) for c in sizes.tolist()]
+    sizes = sorted(capacities)
+    table = np.array(sizes)
     order = sorted(range(len(lengths)), key=lambda i: -lengths[i])
 
-    def least_unit_cost(n: int, left: int) -> int:
-        return min((k / min(c, left), c) for c, k in zip(sizes.tolist(), costs) if c >= n)[1]
-
-    ways = [least_unit_cost, *(lambda n, _, usual=c: usual if usual >= n else int(sizes[np.searchsorted(sizes, n)]) for c in sizes.tolist())]
+    def least_cost(n: int, waiting: Waiting) -> int:
+        best = None
+        for c in sizes:
+            if c >= n:
+                load = c - waiting.rest(c - n)
+                unit = cost(next(s for s in sizes if s >= load), knee) / load
+                if best is None or unit < best[0] - 1e-12:
+                    best = unit, c
+        return best[1]
+
+    ways = [least_cost, *(lambda n, _, usual=c: usual if usual >= n else next(s for s in sizes if s >= n) for c in sizes)]
     best = None
     for way in ways:
         bins, load = best_fit(lengths, order, way)
-        final = sizes[np.searchsorted(sizes, load)]
+        final = table[np.searchsorted(table, load)]
         total = sum(cost(c, knee) for c in final.tolist())
         if best is None or total < best[0]:
             best = total, bins, load, final.tolist()
