@@ -3,13 +3,14 @@
 Base spans of four kinds (email, ip, card, phone) come from patterns, leftmost and without overlap within a kind, in
 time linear in the text. A character-level bidirectional LSTM with a CRF over begin/inside/outside
 tags, trained in numpy on generated labelled spans, adds further ones: phone numbers without the
-leading plus, addresses of version 6, and the like. Texts are cut into overlapping windows, half a
+leading plus, addresses of version 6, written-out mail addresses, numbers in other scripts' digits, and the like. Texts are cut into overlapping windows, half a
 window apart. Each window is decoded; spans that touch an inner edge of their window are left to
 the neighbour that holds them whole. Over the whole text, base spans stay, and of the others the
 set without overlap that has the greatest total confidence is taken (weighted intervals).
 
-Every added span must hold a digit or an @. A window without either can therefore add
-nothing and is not run; this loses no span.
+Where a span begins and ends and of which kind it is, the model decides; ``sane`` only refuses what contradicts the kind's meaning
+(numbers of impossible length, a card that fails Luhn, no sign of an address). A window is run if it holds a decimal digit
+of one of ``SCRIPTS``, an @, or a bracketed "at"; the model has not learned spans without any of these.
 
 Defined results: a null or empty text has no spans; positions are code points, ends exclusive;
 repeated rows repeat; an empty table gives no rows.
@@ -38,12 +39,19 @@ DOMAIN = re.compile(r"[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+")
 DOTTED = re.compile(r"[0-9]+(?:\.[0-9]+)*")  # also without dots, so that a long number is read once
 CARD = re.compile(r"[0-9](?:[\x20-]?[0-9])+")
 PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
-ANCHOR = re.compile(r"[0-9@]")
 NOT_DIGIT = re.compile(r"[^0-9]+")
+# Zeros of the decimal digits that count as digits besides ASCII: Arabic, extended Arabic, Devanagari, Bengali, Thai, full-width.
+SCRIPTS = (0x660, 0x6F0, 0x966, 0x9E6, 0xE50, 0xFF10)
+OTHER_DIGITS = {z + k: str(k) for z in SCRIPTS for k in range(10)}
+AT = r"[(\[{] ?[aA][tT] ?[)\]}]"
+BEYOND = re.compile(f"[{''.join(map(chr, OTHER_DIGITS))}]|{AT}")  # anchors other than ASCII digits and @
+ANCHOR = re.compile(f"[0-9@]|{BEYOND.pattern}")
+MAIL_SIGN = re.compile(f"@|{AT}")
 
 
 def digits(text: str) -> str:
-    return NOT_DIGIT.sub("", text)
+    """The digits of a text, in ASCII."""
+    return NOT_DIGIT.sub("", text if text.isascii() else text.translate(OTHER_DIGITS))
 
 
 def luhn(number: str) -> bool:
@@ -93,18 +101,19 @@ def base_spans(text: str) -> list[tuple[str, int, int]]:
     return out
 
 
-def plausible(kind: str, text: str) -> bool:
-    """Whether an added span can be of its kind at all."""
-    if text != text.strip() or not ANCHOR.search(text):
-        return False
+def sane(kind: str, text: str) -> bool:
+    """Whether an added span can mean what its kind says; its shape is the model's affair."""
     n = digits(text)
+    if text != text.strip():
+        return False
     if kind == "email":
-        return re.fullmatch(r"[^\s@]+ ?@ ?[A-Za-z0-9-]+(?: ?\. ?[A-Za-z0-9-]+)+", text) is not None
+        return MAIL_SIGN.search(text) is not None and ("." in text or "dot" in text.lower())
     if kind == "ip":
-        return re.fullmatch(r"(?:[0-9A-Fa-f]{0,4}:){3,7}[0-9A-Fa-f]{1,4}", text) is not None and bool(n)
+        groups = re.findall("[0-9A-Fa-f]+", text.translate(OTHER_DIGITS))
+        return bool(n) and (text.count(":") >= 3 or len(groups) == 4 and all(g.isdigit() and part_fits(g) for g in groups))
     if kind == "card":
-        return 13 <= len(n) <= 19 and luhn(n) and re.fullmatch(r"[0-9]+(?:[ .·/_-]{1,2}[0-9]+)*", text) is not None
-    return 9 <= len(n) <= 15 and re.fullmatch(r"(?:00[0-9]{1,3}[ .-]?)?(?:\([0-9]{2,5}\) ?|[0-9]{2,5}[ ./-])(?:[0-9]{2,5}[ .-])*[0-9]{3,8}", text) is not None and bool(re.search(r"[().\-/ ]", text))
+        return 13 <= len(n) <= 19 and luhn(n)
+    return 9 <= len(n) <= 15
 
 
 # --- labelled spans to learn from ----------------------------------------------------------------
@@ -117,6 +126,10 @@ def examples(n: int, seed: int = 11, size: int = 64) -> list[tuple[str, list[tup
     letters = "eeeaaiioounnrrsstttdlhcmfgpbvkwyjxqz"
     word = lambda a=1, b=9: "".join(r.choice(letters) for _ in range(r.randint(a, b)))
 
+    def script(number: str) -> str:
+        zero = r.choice(SCRIPTS)
+        return "".join(chr(zero + ord(c) - 48) if c.isdigit() else c for c in number)
+
     def card() -> str:
         body = r.choice("3456") + d(r.choice([12, 14, 14, 14, 15]))
         number = next(body + c for c in "0123456789" if luhn(body + c))
@@ -125,12 +138,13 @@ def examples(n: int, seed: int = 11, size: int = 64) -> list[tuple[str, list[tup
 
     def phone() -> str:
         a, b, c = d(3), d(3), d(4)
-        return r.choice([f"+{r.randint(1, 99)} ({a}) {b}-{c}", f"+{r.randint(1, 999)} {a} {b} {c}", f"({a}) {b}-{c}", f"{a}-{b}-{c}", f"{a}.{b}.{c}", f"00{r.randint(1, 99)} {a} {b}{c}", f"0{d(2)}/{d(7)}"])
+        return r.choice([f"+{r.randint(1, 99)} ({a}) {b}-{c}", f"+{r.randint(1, 999)} {a} {b} {c}", f"({a}) {b}-{c}", f"{a}-{b}-{c}", f"{a}.{b}.{c}", f"00{r.randint(1, 99)} {a} {b}{c}", f"0{d(2)}/{d(7)}", script(f"+{r.randint(1, 99)} {a} {b} {c}")])
 
     def email() -> str:
         name = r.choice([word(3, 8), f"{word(2, 6)}.{word(2, 6)}", f"{word(3, 8)}.{d(2)}", f"{word(2, 5)}_{d(3)}"])
         host = f"{word(3, 8)}{r.choice(['', d(1)])}.{r.choice(['com', 'org', 'de', 'example.com', 'net', 'fr'])}"
-        return r.choice([f"{name}@{host}"] * 4 + [f"{name} @ {host}"])
+        spoken = host.replace(".", r.choice([" (dot) ", " [dot] ", "(dot)", " dot "]))
+        return r.choice([f"{name}@{host}"] * 5 + [f"{name} @ {host}", f"{name} (at) {host}", f"{name}[at]{host}", f"{name} {r.choice(['(at)', '[at]'])} {spoken}"])
 
     def ip() -> str:
         four = ".".join(str(r.randint(0, 255)) for _ in range(4))
@@ -142,7 +156,7 @@ def examples(n: int, seed: int = 11, size: int = 64) -> list[tuple[str, list[tup
             lambda: d(r.randint(1, 12)), lambda: f"{d(2)}.{d(2)}.{d(4)}", lambda: f"{d(4)}-{d(2)}-{d(2)}", lambda: f"{d(1)}.{d(1)}.{d(2)}",
             lambda: f"{d(2)}:{d(2)}:{d(2)}", lambda: f"${d(3)},{d(3)}.{d(2)}", lambda: f"@{word(3, 8)}", lambda: f"({d(4)})", lambda: f"{d(3)}-{d(4)}",
             lambda: "".join(r.choice("0123456789abcdef") for _ in range(r.randint(8, 32))), lambda: f"{word()}{d(3)}", lambda: f"{d(3)} {d(2)} {d(3)}", lambda: f"{d(1)}.{d(1)}", lambda: f"#{d(5)}",
-            lambda: f"{d(3)}.{d(3)}.{d(3)}.{d(5)}", lambda: f"+{d(2)} {d(2)}", lambda: r.choice("###*** %%% $$$ &&&".split()), lambda: f"{word()}=0x{d(4)}",
+            lambda: script(d(r.randint(1, 8))), lambda: f"({r.choice(['at', 'dot', 'as', word(2, 3)])})", lambda: f"{word()} ({word(1, 2)}) {word()}", lambda: f"{d(4)} {d(4)}", lambda: f"{d(2)}-{d(3)}-{d(2)}", lambda: f"{d(3)}.{d(3)}.{d(3)}.{d(5)}", lambda: f"+{d(2)} {d(2)}", lambda: r.choice("###*** %%% $$$ &&&".split()), lambda: f"{word()}=0x{d(4)}",
         ])()
 
     made, out = {"email": email, "ip": ip, "card": card, "phone": phone}, []
@@ -184,7 +198,11 @@ CLASSES, TAGS = 56, 1 + 2 * len(KINDS)
 
 def classes(text: str) -> np.ndarray:
     points = np.frombuffer(text.encode("utf-32-le"), np.uint32)
-    return np.where(points < 256, symbols()[np.minimum(points, 255)], 1)
+    out = np.where(points < 256, symbols()[np.minimum(points, 255)], 1)
+    if not text.isascii():
+        for zero in SCRIPTS:
+            out[(points >= zero) & (points < zero + 10)] = 2
+    return out
 
 
 class Tagger:
@@ -339,7 +357,7 @@ def trained() -> Tagger:
 
 
 def windows_of(text: str, size: int = WINDOW) -> list[int]:
-    """Starts of the windows, half a window apart, that hold a digit or an @."""
+    """Starts of the windows, half a window apart, that hold an anchor."""
     step, last = size // 2, max(0, len(text) - size)
     found: dict[int, None] = {}
     for m in ANCHOR.finditer(text):
@@ -351,7 +369,7 @@ def windows_of(text: str, size: int = WINDOW) -> list[int]:
 
 
 def model_spans(texts: list[str], tagger: Tagger, least: float = LEAST) -> list[list[tuple[str, int, int, float]]]:
-    """Candidates of each text: plausible spans with their confidence, from all windows that hold them whole."""
+    """Candidates of each text: sane spans with their confidence, from all windows that hold them whole."""
     places = [(k, a) for k, text in enumerate(texts) for a in windows_of(text)]
     out: list[dict[tuple[str, int, int], float]] = [{} for _ in texts]
     coded: dict[int, np.ndarray] = {}
@@ -380,7 +398,7 @@ def model_spans(texts: list[str], tagger: Tagger, least: float = LEAST) -> list[
                     if (t or not a) and (end < WINDOW or a + WINDOW >= len(text)) and a + end <= len(text):
                         sure = float(np.mean([p[at, j, row_tags[j]] for j in range(t, end)]))
                         name = KINDS[kind]
-                        if sure >= least and plausible(name, text[a + t : a + end]):
+                        if sure >= least and sane(name, text[a + t : a + end]):
                             key = (name, a + t, a + end)
                             out[k][key] = max(sure, out[k].get(key, 0.0))
                     t = end
@@ -422,8 +440,9 @@ def spans_of(texts: Texts, tagger: Tagger) -> list[tuple[list[tuple[str, int, in
     """(base spans, added spans) of each text."""
     data = texts.data
     anchors = common.sums_by((((data >= 48) & (data <= 57)) | (data == 64)).astype(np.int64), texts.offsets)
-    at = np.flatnonzero(anchors).tolist()
-    strings = [texts.bytes_of(i).decode() for i in at]
+    strings = [texts.bytes_of(i).decode() for i in range(len(texts))]
+    at = [i for i, s in enumerate(strings) if anchors[i] or BEYOND.search(s)]
+    strings = [strings[i] for i in at]
     base = [base_spans(s) for s in strings]
     candidates = model_spans(strings, tagger)
     out: list = [([], [])] * len(texts)
