@@ -22,13 +22,22 @@ BASE_INVERSE = pow(BASE, -1, 1 << 64)
 
 
 def checkpoint_folder(spark: SparkSession) -> str:
-    """The folder shared by the driver and the executors; a temporary one only where none is set."""
+    """The folder shared by the driver and the executors. Where none is set, a temporary one in local mode, an error on a cluster."""
     context = spark.sparkContext
     if context.getCheckpointDir() is None:
-        context.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="spark-checkpoints-"))
+        folder = spark.conf.get("spark.checkpoint.dir", None)
+        if folder is None and not context.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that the driver and all executors share")
+        context.setCheckpointDir(folder or tempfile.mkdtemp(prefix="spark-checkpoints-"))
     return context.getCheckpointDir()
 
 
+def delete(spark: SparkSession, folder: str) -> None:
+    """Removes a folder of any file system that Spark knows; nothing happens if there is none."""
+    path = spark._jvm.org.apache.hadoop.fs.Path(folder)
+    path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+
+
 def cut(df: DataFrame) -> DataFrame:
     """The same rows, read back from the shared checkpoint folder."""
     checkpoint_folder(df.sparkSession)

@@ -7,7 +7,7 @@ words, and repeats of the word before. The expected grade and the probability of
 
 Fitted by gradient steps (Adam, full batch, L2) on at most ``MOST_ROWS`` graded texts of at most ``MOST_CHARS``
 characters, those with the least hash of their id; grades may be any ordered numbers, their
-distinct values are the levels (at most ``MOST_LEVELS``).
+distinct values are the levels; of more than ``MOST_LEVELS`` that many quantiles are, and a grade counts as the level below it.
 
 Defined results: a null or empty text has no features and gets the thresholds' probabilities; of
 several grades of one document the greatest counts; with fewer than two levels in the training
@@ -70,11 +70,11 @@ class Grader:
     def __init__(self, texts: list[bytes], grades: np.ndarray):
         self.levels = np.unique(grades).astype(float)
         if len(self.levels) > MOST_LEVELS:
-            raise ValueError(f"more than {MOST_LEVELS} grades")
+            self.levels = np.unique(np.quantile(grades, np.linspace(0, 1, MOST_LEVELS), method="lower")).astype(float)
         self.w_shape, self.w_word = np.zeros(1 << SHAPE_BITS), np.zeros(1 << WORD_BITS)
         self.w_repeat, self.theta = 0.0, np.zeros(0)
         if len(self.levels) > 1:
-            self.fit(texts, np.searchsorted(self.levels, grades))
+            self.fit(texts, np.searchsorted(self.levels, grades, "right") - 1)
 
     def fit(self, texts: list[bytes], level: np.ndarray) -> None:
         rows, columns, values = [], [], []
@@ -105,20 +105,7 @@ class Grader:
         m, v = np.zeros_like(p), np.zeros_like(p)
         nw = len(used)
         for step in range(1, STEPS + 1):
-            w = p[:nw]
-            theta = np.concatenate([p[nw : nw + 1], p[nw] + np.cumsum(np.exp(p[nw + 1 :]))])
-            eta = np.bincount(row, value * w[column], n)
-            upper = np.concatenate([theta, [np.inf]])[level] - eta
-            lower = np.concatenate([[-np.inf], theta])[level] - eta
-            a, b = sigmoid(upper), sigmoid(lower)
-            inside = np.maximum(a - b, 1e-9)
-            da, db = a * (1 - a) / inside, b * (1 - b) / inside
-            g_theta = np.zeros(k - 1)  # gradient of the mean log loss
-            np.add.at(g_theta, level[level < k - 1], -da[level < k - 1] / n)
-            np.add.at(g_theta, level[level > 0] - 1, db[level > 0] / n)
-            g_w = np.bincount(column, value * ((da - db) / n)[row], nw) + L2 * w
-            tail = np.cumsum(g_theta[::-1])[::-1]
-            g = np.concatenate([g_w, tail[:1], tail[1:] * np.exp(p[nw + 1 :])])
+            _, g = loss_gradient(p, level, k, row, column, value, nw)
             m, v = 0.9 * m + 0.1 * g, 0.999 * v + 0.001 * g * g
             p -= RATE * (m / (1 - 0.9**step)) / (np.sqrt(v / (1 - 0.999**step)) + 1e-8)
         w = np.zeros(REPEAT_KEY + 1)
@@ -146,6 +133,24 @@ class Grader:
         return p @ levels, np.clip(p[:, upper].sum(1), 0, 1)
 
 
+def loss_gradient(p: np.ndarray, level: np.ndarray, k: int, row: np.ndarray, column: np.ndarray, value: np.ndarray, nw: int) -> tuple[float, np.ndarray]:
+    """The mean log loss with its ridge, and its gradient. p: nw weights, the first threshold, logarithms of the gaps to the next ones."""
+    n, w = len(level), p[:nw]
+    theta = np.concatenate([p[nw : nw + 1], p[nw] + np.cumsum(np.exp(p[nw + 1 :]))])
+    eta = np.bincount(row, value * w[column], n)
+    upper = np.concatenate([theta, [np.inf]])[level] - eta
+    lower = np.concatenate([[-np.inf], theta])[level] - eta
+    a, b = sigmoid(upper), sigmoid(lower)
+    inside = np.maximum(a - b, 1e-9)
+    da, db = a * (1 - a) / inside, b * (1 - b) / inside
+    g_theta = np.zeros(k - 1)
+    np.add.at(g_theta, level[level < k - 1], -da[level < k - 1] / n)
+    np.add.at(g_theta, level[level > 0] - 1, db[level > 0] / n)
+    g_w = np.bincount(column, value * ((da - db) / n)[row], nw) + L2 * w
+    tail = np.cumsum(g_theta[::-1])[::-1]
+    return float(-np.log(inside).mean() + L2 * (w @ w) / 2), np.concatenate([g_w, tail[:1], tail[1:] * np.exp(p[nw + 1 :])])
+
+
 def sigmoid(x: np.ndarray) -> np.ndarray:
     return 1 / (1 + np.exp(-np.clip(x, -60, 60)))
 

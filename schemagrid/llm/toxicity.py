@@ -253,11 +253,15 @@ def joined(texts: list[bytes]) -> Texts:
 
 
 def labelled_sample(docs: DataFrame, labels: DataFrame, id_col: str, text_col: str, label_col: str, most: int, most_chars: int) -> tuple[list[bytes], np.ndarray]:
-    """At most ``most`` texts with labels, bounded by parameters; those with the least hash of their id."""
+    """At most ``most`` texts with labels, bounded by parameters; those with the least hash of their id.
+
+    Of several labels of an id the greatest counts, of several texts the one of the least hash, so runs agree.
+    """
     marks = labels.select(F.col(id_col).alias("i"), F.col(label_col).alias("y")).where("i IS NOT NULL AND y IS NOT NULL").groupBy("i").agg(F.max("y").alias("y"))
-    rows = docs.select(F.col(id_col).alias("i"), F.col(text_col).alias("t")).where("i IS NOT NULL AND t IS NOT NULL").where(F.length("t") <= most_chars)
-    chosen = rows.select("i").distinct().join(marks, "i").orderBy(F.xxhash64("i"), "i").limit(most)
-    found = {r.i: (r.t.encode(), int(r.y)) for r in rows.join(F.broadcast(chosen), "i").toLocalIterator()}
+    rows = docs.select(F.col(id_col).alias("i"), F.col(text_col).alias("t")).where("i IS NOT NULL AND t IS NOT NULL").where(F.length("t") <= most_chars).withColumn("h", F.xxhash64("t"))
+    chosen = rows.groupBy("i").agg(F.min("h").alias("h")).join(marks, "i").orderBy(F.xxhash64("i"), "i").limit(most)
+    texts = rows.join(F.broadcast(chosen), ["i", "h"]).groupBy("i", "h", "y").agg(F.min("t").alias("t"))
+    found = {r.i: (r.t.encode(), int(r.y)) for r in texts.toLocalIterator()}
     order = sorted(found)
     return [found[i][0] for i in order], np.array([found[i][1] for i in order], np.int64)
 

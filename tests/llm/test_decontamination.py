@@ -63,5 +63,16 @@ def test_odd_rows_and_empty_tables(spark):
     assert d.without_contaminated(odd(spark, extra=True), items).columns == odd(spark, extra=True).columns
 
 
+def test_texts_of_repeated_words_take_linear_time(spark):
+    for unit in ("a", "a b", "a b c"):
+        long = " ".join([unit] * 30_000)
+        items = spark.createDataFrame([(1, long), (2, " ".join([unit] * 9)), (None, long)], "item_id long, text string")
+        docs = spark.createDataFrame([(1, long), (2, "x " + long), (2, None)], "doc_id long, text string")
+        n = 30_000 * len(unit.split())
+        for block_words in (10**9, 10):
+            got = sorted((x.doc_id, x.n_words, x.n_hit, x["items"]) for x in d.contamination(docs, items, block_words=block_words).collect())
+            assert got == [(1, n, n, ["1", "2"]), (2, 0, 0, []), (2, n + 1, n, ["1", "2"])]
+
+
 def test_digest_of_no_items(spark):
     assert hashlib.sha256(b"").hexdigest() == spark.sql("SELECT sha2(array_join(array(), ','), 256) AS s").first().s

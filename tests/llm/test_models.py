@@ -106,6 +106,22 @@ def test_model_adds_and_keeps(spark):
     assert found == ([], [("phone", 1005, 1019)])
 
 
+def test_model_finds_written_out_addresses_and_other_digits():
+    tagger = pii.trained()
+    found = lambda t: [(k, t[a:b]) for k, a, b in pii.spans_of(Texts.from_strings([t]), tagger)[0][1]]
+    kinds = [found(t) for t in ("please write to marona (at) sedila.com about it", "so call \uff0b\uff14\uff19 \uff13\uff10\uff11 \uff14\uff14\uff12 \uff11\uff19\uff18\uff17 or wait", "plain words (at) night and (as) ever")]
+    assert kinds[0] and kinds[0][0][0] == "email" and "(at) sedila.com" in kinds[0][0][1] and not kinds[2]
+
+
+def test_precision_and_recall_of_added_spans():
+    tagger, right, wrong, missed = pii.trained(), 0, 0, 0
+    held = pii.examples(1500, seed=99)
+    for (text, spans), (base, added) in zip(held, pii.spans_of(Texts.from_strings([t for t, _ in held]), tagger)):
+        want = {s for s in spans if not any(a < s[2] and s[1] < b for _, a, b in base)}
+        right, wrong, missed = right + len(want & set(added)), wrong + len(set(added) - want), missed + len(want - set(added))
+    assert right / (right + wrong) > 0.95 and right / (right + missed) > 0.85
+
+
 def test_personal_data_of_odd_rows(spark):
     got = pii.digest(pii.personal_data(odd(spark, extra=True))).collect()
     assert len(got) == odd(spark).count() and sum(x.n_email for x in got) == 1
@@ -183,6 +199,54 @@ def test_several_grades_are_ordered():
     assert np.corrcoef(e, grades)[0, 1] > 0.9 and ((tail > 0.5) == (np.array(grades) >= 20)).mean() > 0.85
 
 
+def test_gradient_of_the_ordinal_loss():
+    g = np.random.default_rng(2)
+    n, nw, k = 40, 6, 4
+    row, column = np.repeat(np.arange(n), 3), g.integers(0, nw, 3 * n)
+    value, level = g.random(3 * n), g.integers(0, k, n)
+    p = np.concatenate([g.normal(size=nw), [-1.0], np.log([0.7, 1.1])])
+    loss, grad = quality.loss_gradient(p, level, k, row, column, value, nw)
+    eta = np.bincount(row, value * p[:nw][column], n)
+    theta = np.cumsum([-1.0, 0.7, 1.1])
+    tails = lambda i, j: 1 / (1 + np.exp(-(theta[j] - eta[i]))) if 0 <= j < k - 1 else float(j >= 0)
+    by_hand = -np.mean([np.log(tails(i, c) - tails(i, c - 1)) for i, c in enumerate(level)]) + quality.L2 * (p[:nw] @ p[:nw]) / 2
+    assert abs(loss - by_hand) < 1e-9
+    for j in range(len(p)):
+        step = np.zeros(len(p))
+        step[j] = 1e-6
+        up, down = (quality.loss_gradient(p + s, level, k, row, column, value, nw)[0] for s in (step, -step))
+        assert abs((up - down) / 2e-6 - grad[j]) < 1e-5
+
+
+def test_many_grades_are_merged():
+    texts = [" ".join(["up"] * k + ["down"] * (60 - k)).encode() for k in range(60)]
+    m = quality.Grader(texts, np.arange(60))
+    assert 2 < len(m.levels) <= quality.MOST_LEVELS and np.corrcoef(m.graded(quality.joined(texts), None)[0], np.arange(60))[0, 1] > 0.8
+
+
+def test_first_split_of_a_tree_is_the_best_of_all():
+    g = np.random.default_rng(3)
+    x = g.random((300, 4))
+    y = ((x[:, 2] > 0.6) | (x[:, 0] > 0.9)).astype(int)
+    b = toxicity.Boosted(x, y)
+    binned = np.stack([np.searchsorted(e, c, "left") for e, c in zip(b.edges, x.T)], 1)
+    p = y.mean()
+    grad, hess = y - p, np.full(300, p * (1 - p))
+    (feature, cut, value), leaf = b.grown(binned, grad, hess)
+    score = lambda m: grad[m].sum() ** 2 / (hess[m].sum() + 1)
+    gains = {(f, c): score(binned[:, f] <= c) + score(binned[:, f] > c) - score(binned[:, f] >= 0) for f in range(4) for c in range(toxicity.BINS) if min(hess[binned[:, f] <= c].sum(), hess[binned[:, f] > c].sum()) >= 0.5}
+    assert abs(gains[int(feature[0]), int(cut[0])] - max(gains.values())) < 1e-9
+    for k in np.unique(leaf):  # a leaf's value is the regularised Newton step of its rows
+        assert abs(value[k] - toxicity.RATE * grad[leaf == k].sum() / (hess[leaf == k].sum() + 1)) < 1e-9
+
+
+def test_one_id_with_several_texts_is_learned_once(spark):
+    docs = spark.createDataFrame([(1, "aa"), (1, "bb"), (1, "bb"), (2, "cc"), (None, "dd"), (3, None)], "doc_id long, text string")
+    y = labels(spark, [(1, 1, 1), (2, 0, 0), (3, 1, 1)])
+    runs = [toxicity.labelled_sample(docs.repartition(n), y, "doc_id", "text", "toxic", 10, 100) for n in (1, 3, 7)]
+    assert all(x[0] == runs[0][0] and x[1].tolist() == [1, 0] for x in runs) and runs[0][0][0] in (b"aa", b"bb")
+
+
 def test_quality_edges(spark):
     none = quality.Grader([], np.zeros(0, np.int64))
     assert quality.graded(odd(spark, extra=True), none).where("keep AND tail_prob = 1").count() == odd(spark).count()

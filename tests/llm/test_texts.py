@@ -106,7 +106,6 @@ def brute_bits(train, text):
     low = lambda b: bytes(x + 32 if 65 <= x <= 90 else x for x in b)
     used = {x for t in sum(train.values(), []) for x in low(t)}
     code = lambda b: [0, 0, 0] + [x + 1 if x in used else 0 for x in low(b)]
-    every = Counter(tuple(s[i - 3 : i]) for ts in train.values() for t in ts for s in [code(t)] for i in range(3, len(s)))
     out = {}
     for lang, ts in train.items():
         seen = {}
@@ -120,7 +119,7 @@ def brute_bits(train, text):
         for i in range(3, len(s)):
             for k in (3, 2, 1, 0):
                 ctx = tuple(s[i - k : i])
-                if ctx not in seen or k == 3 and every[ctx] < langid.LEAST_SEEN:
+                if ctx not in seen:
                     continue
                 n, q = sum(seen[ctx].values()), len(seen[ctx])
                 if seen[ctx][s[i]]:
@@ -155,6 +154,54 @@ def test_languages(spark):
     assert {(x.lang_pred, x.score) for x in langid.identified(odd(spark), nothing).collect()} == {("und", 0.0)}
 
 
+def test_learning_takes_stretches_of_long_texts_and_every_text_of_an_id(spark):
+    long = "".join(f"w{k} " for k in range(9000))
+    rows = [(1, "aa bb", "x"), (1, "cc dd", "x"), (1, "cc dd", "x"), (2, long, "y"), (None, "no", "z"), (3, None, "z")]
+    found = langid.training_texts(spark.createDataFrame(rows, "doc_id long, text string, lang string"), "doc_id", "text", "lang", 5, 1000)
+    assert sorted(found["x"]) == [b"aa bb", b"cc dd"] and set(found) == {"x", "y"}
+    assert len(found["y"]) == 1 and len(found["y"][0]) == 1000 and found["y"][0].decode() in long
+
+
+def test_counts_beyond_32_bits_survive_packing():
+    n = np.array([1, 2**32, 2**40 + 3], np.int64)
+    assert lm_score.unpacked_counts(lm_score.packed_counts(n), 3).tolist() == n.tolist()
+    k = np.array([0, 5, 2**64 - 1], np.uint64)
+    assert lm_score.unpacked_keys(lm_score.packed_keys(k), 3).tolist() == k.tolist()
+
+
+def cheapest(lengths, sizes, knee):
+    """Least cost of any packing, by all ways to put pieces together."""
+    best = math.inf
+
+    def place(i, loads):
+        nonlocal best
+        if i == len(lengths):
+            best = min(best, sum(packing.cost(min(c for c in sizes if c >= x), knee) for x in loads))
+            return
+        for k in range(len(loads)):
+            if loads[k] + lengths[i] <= max(sizes):
+                place(i + 1, [*loads[:k], loads[k] + lengths[i], *loads[k + 1 :]])
+        place(i + 1, [*loads, lengths[i]])
+
+    place(0, [])
+    return best
+
+
+def test_packing_of_few_pieces_is_close_to_the_cheapest():
+    r, ratios = random.Random(8), []
+    for _ in range(150):
+        lengths = [r.randint(1, 16) for _ in range(r.randint(1, 7))]
+        bins, load, final = packing.pack(lengths, (4, 8, 16), 32)
+        assert [sum(n for n, b in zip(lengths, bins) if b == k) for k in range(len(load))] == load and all(a <= c for a, c in zip(load, final))
+        ratios.append(sum(packing.cost(c, 32) for c in final) / cheapest(lengths, (4, 8, 16), 32))
+    assert min(ratios) > 1 - 1e-9 and max(ratios) < 1.1 and sum(ratios) / len(ratios) < 1.01
+
+
+def test_the_size_of_a_bin_depends_on_what_waits():
+    sizes = lambda lengths: sorted(packing.pack(lengths, (10, 20), 1000)[2])
+    assert sizes([6, 4]) == [10] and sizes([6, 6, 6]) == [20] and sizes([7, 7, 6]) == [20] and sizes([5, 5]) == [10]
+
+
 def brute_scores(texts):
     ws = [brute_words(t) for t in texts]
     c = Counter(tuple(w[i : i + n]) for w in ws for n in (1, 2, 3) for i in range(len(w) - n + 1))
