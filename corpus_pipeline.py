@@ -51,7 +51,7 @@ ORACLE_SQL = None  # a fitted grader, components and packing are beyond SQL; tes
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """All stages over ``documents``; what lies between them is in the shared checkpoint folder."""
+    """All stages over ``documents``. What lies between them is in the shared checkpoint folder; a stage's rows go once the next one's are written."""
     folder = f"{common.checkpoint_folder(spark)}/pipeline-{uuid.uuid4().hex}"
     docs = common.table(spark, sf_dir, "documents")
     for k, (name, stage) in enumerate(STAGES):
@@ -59,4 +59,6 @@ def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         if k < len(STAGES) - 1:
             docs.write.parquet(f"{folder}/{k}-{name}")
             docs = spark.read.parquet(f"{folder}/{k}-{name}")
+            if k:
+                common.delete(spark, f"{folder}/{k - 1}-{STAGES[k - 1][0]}")
     return docs
