@@ -153,7 +153,7 @@ def scores(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", m
         for number, held in blocks(batches):
             table = joined(held)
             sink = pa.BufferOutputStream()
-            with pa.ipc.new_stream(sink, table.schema, options=pa.ipc.IpcWriteOptions(compression="zstd")) as out:
+            with pa.ipc.new_stream(sink, table.schema, options=pa.ipc.IpcWriteOptions(compression=pa.Codec("zstd", compression_level=6))) as out:
                 out.write_table(table)
             yield pa.RecordBatch.from_arrays([pa.array([number]), pa.array([sink.getvalue().to_pybytes()], pa.binary())], names=["block", "docs"])
 
