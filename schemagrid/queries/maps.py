@@ -258,8 +258,8 @@ query("pseudo_ortho_max_degree", sql.base("SELECT net, 4::BIGINT AS max_deg FROM
 # --- extended grid, weights, model --------------------------------------------------------------
 
 CROSS = """
-half AS (SELECT net, ax, ay, bx, by_, dir, 2 * ax + k * sign(bx - ax) AS hx, 2 * ay + k * sign(by_ - ay) AS hy FROM ge, LATERAL (SELECT unnest(range(1, 2 * span)) AS k)),
-cr AS (SELECT a.net, a.ax AS ax1, a.ay AS ay1, a.bx AS bx1, a.by_ AS by1, b.ax AS ax2, b.ay AS ay2, b.bx AS bx2, b.by_ AS by2 FROM half a JOIN half b ON a.net = b.net AND a.hx = b.hx AND a.hy = b.hy AND a.dir < b.dir)"""
+half AS MATERIALIZED (SELECT net, ax, ay, bx, by_, dir, 2 * ax + k * sign(bx - ax) AS hx, 2 * ay + k * sign(by_ - ay) AS hy FROM ge, LATERAL (SELECT unnest(range(1, 2 * span)) AS k)),
+cr AS MATERIALIZED (SELECT a.net, a.ax AS ax1, a.ay AS ay1, a.bx AS bx1, a.by_ AS by1, b.ax AS ax2, b.ay AS ay2, b.bx AS bx2, b.by_ AS by2 FROM half a JOIN half b ON a.net = b.net AND a.hx = b.hx AND a.hy = b.hy AND a.dir < b.dir)"""
 for _g in ("full", "quadtree", "ohg1"):
     query(f"crossings_{_g}", sql.grid(_g, "SELECT net, count(*) AS n FROM cr GROUP BY net", CROSS))(lambda s, d, g=_g: grids.crossing_pairs(base(s, d).grid(g)[1]).groupBy("net").agg(F.count("*").alias("n")))
     query(f"preserved_weights_{_g}", sql.grid(_g, "SELECT net, span::BIGINT AS span, count(*) AS n, round(any_value(span * 1.0 + (span - 1) * 0.25), 6)::DOUBLE AS w FROM ge GROUP BY net, span"))(
@@ -291,7 +291,7 @@ po AS (SELECT net, ax AS x, ay AS y, dir AS p FROM ge UNION ALL SELECT net, bx,
     lambda s, d: extended.extended(*base(s, d).grid("ohg1"))[1].groupBy("net", "kind").agg(F.count("*").alias("n"), F.round(F.sum("w"), 4).alias("w"))
 )
 CAND = """
-ca AS (SELECT sp.net, node_id, gp.gx, gp.gy, (gp.gx * d - (x - x0)) * (gp.gx * d - (x - x0)) + (gp.gy * d - (y - y0)) * (gp.gy * d - (y - y0)) AS far FROM sp JOIN gp ON gp.net = sp.net
+ca AS MATERIALIZED (SELECT sp.net, node_id, gp.gx, gp.gy, (gp.gx * d - (x - x0)) * (gp.gx * d - (x - x0)) + (gp.gy * d - (y - y0)) * (gp.gy * d - (y - y0)) AS far FROM sp JOIN gp ON gp.net = sp.net
   WHERE 4 * far <= 25 * d * d)"""
 
 

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import re
+
 HUB_POINTS = "(VALUES (0, 5000, 9500), (1, 9300, 6400), (2, 7650, 1350), (3, 2350, 1350), (4, 700, 6400)) h(r, x, y)"
 NATION_OFFSETS = "(VALUES (0, 600, 300), (1, 0, 650), (2, -600, 300), (3, -400, -550), (4, 400, -550)) o(k, x, y)"
 
@@ -128,4 +130,4 @@ def base(select: str, *ctes: str, stations_only: bool = False, cap: str = "small
 
 
 def grid(kind: str, select: str, *more: str) -> str:
-    return base(select, "\n" + GRID_CTES[kind], *more)
+    return base(select, "\n" + re.sub(r"\b(gp|ge|lat\d*|on\d|ln\d|cells|sides|leaf) AS \(", r"\1 AS MATERIALIZED (", GRID_CTES[kind]), *more)

@@ -14,9 +14,20 @@ QUERIES, SQL = registry.queries(), registry.oracle_sql()
 
 
 @pytest.fixture(scope="module")
-def duck():
-    con = duckdb.connect()
+def tables(tmp_path_factory):
+    """The smallest tables, with vectors for three networks in place of nine, as each is routed on every grid by every solver."""
+    folder = str(tmp_path_factory.mktemp("tables"))
     for path in glob.glob(f"{SMALL}/*.parquet"):
+        if not path.endswith("/embeddings.parquet"):
+            os.symlink(path, f"{folder}/{os.path.basename(path)}")
+    duckdb.connect().execute(f"COPY (SELECT * FROM '{SMALL}/embeddings.parquet' WHERE vec_id < 130) TO '{folder}/embeddings.parquet'")
+    return folder
+
+
+@pytest.fixture(scope="module")
+def duck(tables):
+    con = duckdb.connect()
+    for path in glob.glob(f"{tables}/*.parquet"):
         con.execute(f"CREATE VIEW {os.path.basename(path)[:-8]} AS SELECT * FROM '{path}'")
     return con
 
@@ -35,8 +46,8 @@ def rows(columns, found):
 
 
 @pytest.mark.parametrize("name", sorted(SQL))
-def test_equals_sql(spark, duck, name):
-    got = QUERIES[name](spark, SMALL)
+def test_equals_sql(spark, duck, tables, name):
+    got = QUERIES[name](spark, tables)
     cursor = duck.execute(SQL[name])
     want = cursor.fetchall()
     columns = [c[0] for c in cursor.description]
@@ -45,8 +56,8 @@ def test_equals_sql(spark, duck, name):
 
 
 @pytest.mark.parametrize("name", sorted(set(QUERIES) - set(SQL)))
-def test_runs(spark, name):
-    assert QUERIES[name](spark, SMALL).count() >= 0
+def test_runs(spark, tables, name):
+    assert QUERIES[name](spark, tables).count() >= 0
 
 
 def test_flagship(spark):
