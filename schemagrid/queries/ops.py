@@ -248,3 +248,14 @@ def dirty(spark, sf_dir):
 
 
 query("stream_dirty_edges", "WITH " + TRAJ + " SELECT 'traj_net' AS net, least(p, c) AS u, greatest(p, c) AS v, count(*) AS n, count(*) FILTER (event_id % 2 = 0) = 0 AS is_new FROM step WHERE p IS NOT NULL AND p != c GROUP BY 1, 2, 3 HAVING count(*) FILTER (event_id % 2 = 1) > 0")(dirty)
+
+
+def late_audit(spark, sf_dir):
+    """The events arrive in three parts, out of order: each part spans all of the time."""
+    e = table(spark, sf_dir, "events").select("event_id", "ts")
+    return streams.audited(spark, [e.where(F.col("event_id") % 3 == k) for k in range(3)])
+
+
+query("stream_late_audit", """WITH top AS (SELECT event_id % 3 AS batch, max(ts) AS latest FROM events GROUP BY 1),
+  mark AS (SELECT a.batch, max(b.latest) - INTERVAL 1 HOUR AS m FROM top a LEFT JOIN top b ON b.batch < a.batch GROUP BY 1)
+SELECT batch::INTEGER AS batch, count(*) AS n, count(*) FILTER (ts < m) AS n_late FROM events JOIN mark ON batch = event_id % 3 GROUP BY 1""")(late_audit)

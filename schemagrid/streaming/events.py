@@ -78,6 +78,31 @@ def ran(stream: DataFrame, mode: str) -> DataFrame:
     return out.drop("batch")
 
 
+def audited(spark: SparkSession, parts: list[DataFrame], late_seconds: int = 3600) -> DataFrame:
+    """(batch, n, n_late) of parts that arrive one after the other, each as one batch of one stream.
+
+    A row is late if its ts lies more than ``late_seconds`` behind the greatest ts of all batches before its own; such rows are
+    what a watermark of that delay may refuse. Rows without ts are never late. The greatest ts of a batch is kept under
+    the shared folder by batch number, so a batch that is run again after a failure gives the same rows.
+    """
+    folder = f"{shared_folder(spark)}/audit-{uuid.uuid4().hex}"
+
+    def put(batch: DataFrame, number: int) -> None:
+        before = None
+        if number:  # one row for each batch before
+            seen = spark.read.parquet(*[f"{folder}/out/{b:09d}" for b in range(number)])
+            before = seen.agg(F.max("latest").alias("m")).first().m
+        at = F.unix_micros(F.col("ts").cast("timestamp"))
+        is_late = F.lit(False) if before is None else at < before - late_seconds * 1_000_000
+        batch.agg(F.count("*").alias("n"), F.count_if(is_late).alias("n_late"), F.max(at).alias("latest")).withColumn("batch", F.lit(number)).write.mode("overwrite").parquet(f"{folder}/out/{number:09d}")
+
+    for k, part in enumerate(parts):
+        part.write.parquet(f"{folder}/in/{k:09d}")
+        stream = spark.readStream.schema(part.schema).parquet(f"{folder}/in/*")
+        stream.writeStream.option("checkpointLocation", f"{folder}/state").foreachBatch(put).trigger(availableNow=True).start().awaitTermination()
+    return spark.read.parquet(f"{folder}/out/*").select("batch", "n", "n_late")
+
+
 def dirty_nets(edge_batch: DataFrame, known: DataFrame) -> DataFrame:
     """Edges whose counts change by a batch; only maps of their nets have to be routed again."""
     new = edge_batch.groupBy("net", "u", "v").agg(F.sum("n").alias("n_new"))

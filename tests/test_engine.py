@@ -117,3 +117,31 @@ def test_empty_networks(spark):
         assert points.count() == edges.count() == 0
     assert problem.solved(problem.packed(*none, points, edges, "full")).count() == 0
     assert prep.contract_degree2(none[0], none[1])[1].count() == 0
+
+
+def test_state_of_trajectories_crosses_batches(spark, tmp_path):
+    from schemagrid.streaming import events as streams
+
+    e = tables.table(spark, SMALL, "events").where("user_id < 5")
+    cuts = [r.at for r in e.selectExpr("inline(transform(percentile(unix_micros(cast(ts AS timestamp)), array(0.33, 0.66)), p -> struct(cast(p AS bigint) AS at)))").collect()]
+    part = sum(((F.unix_micros(F.col("ts").cast("timestamp")) > c).cast("int") for c in cuts), F.lit(0))
+    for k in range(3):
+        e.where(part == k).coalesce(1).write.mode("append").parquet(f"{tmp_path}/events.parquet")
+
+    def steps(folder):
+        found = streams.ran(streams.trajectory_edges(streams.event_stream(spark, folder)), "append")
+        return sorted(map(tuple, found.groupBy("user_id", "u", "v").agg(F.sum("n")).collect()))
+
+    whole = f"{tmp_path}/whole"
+    e.coalesce(1).write.parquet(f"{whole}/events.parquet")
+    assert steps(str(tmp_path)) == steps(whole) != []
+
+
+def test_late_rows_are_counted_against_the_batches_before(spark):
+    from schemagrid.streaming import events as streams
+
+    def part(*times):
+        return spark.createDataFrame([(t,) for t in times], "ts string").selectExpr("cast(ts AS timestamp) AS ts")
+
+    parts = [part("2024-01-01 10:00:00", "2024-01-01 01:00:00"), part("2024-01-01 09:00:00", "2024-01-01 08:59:59", None), part(None)]
+    assert sorted(map(tuple, streams.audited(spark, parts).collect())) == [(0, 2, 0), (1, 3, 1), (2, 1, 0)]
