@@ -2,7 +2,8 @@
 
 A map (one network in one grid, routed in one order) is the unit of work; its size is bounded by
 ``MOST_POINTS``, larger ones are for the distributed search in ``operators.bsp``. Rows of many maps are dealt by
-(net, grid, seed), so throughput grows with the number of tasks.
+(net, grid, seed) into ``TASKS`` tasks for each shuffle partition, as times of maps differ widely and maps that share a
+task wait for each other; throughput grows with the number of tasks.
 """
 
 from __future__ import annotations
@@ -22,6 +23,7 @@ from . import exact, kernel
 from .cut import cut
 
 MOST_POINTS = 200_000
+TASKS = 8  # for each shuffle partition
 RESULT = (
     "net string, grid string, layout string, solver string, seed int, n_nodes int, n_edges int, n_points int, n_grid_edges int, feasible boolean, theta double, theta_density double, viol int, "
     "greedy_theta double, greedy_viol int, rounds int, bound double, t_ms double, rss_mb double, bends int, length double, disp double, "
@@ -118,12 +120,15 @@ def turns(path: dict) -> list[int]:
 SOLVERS = {"A": {}, "A+D": {"kappa": 0.5}, "greedy": {"rounds": 0}, "hard": {"relax": False, "rounds": 0}, "dijkstra": {"heuristic": "none"}}
 
 
+def tasks(problems: DataFrame) -> int:
+    return TASKS * max(8, int(problems.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+
+
 def solved(problems: DataFrame, solver: str = "A", seeds: int = 1, bound: bool = False, parallelism: int | None = None, first_seed: int = 0, **options) -> DataFrame:
     """Results of all maps, one row for each seed; seed 0 is the order by importance, others are random orders."""
     chosen = kernel.Options(**{**SOLVERS[solver], **options})
     rows = problems.withColumn("seed", F.explode(F.sequence(F.lit(first_seed), F.lit(first_seed + seeds - 1))))
-    n = parallelism or max(8, int(problems.sparkSession.conf.get("spark.sql.shuffle.partitions")))
-    rows = rows.repartition(n, "net", "grid", "seed")
+    rows = rows.repartition(parallelism or tasks(problems), "net", "grid", "seed")
 
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for f in frames:
@@ -159,9 +164,8 @@ def exact_solved(problems: DataFrame, budget: int = 200_000, **options) -> DataF
                 made.append((row.net, row.grid, row.layout, x["theta"], x["proved"], x["expanded"], x["greedy"], x["bound"], (time.perf_counter() - began) * 1e3))
             yield pd.DataFrame(made, columns=["net", "grid", "layout", "theta_star", "proved", "expanded", "greedy", "bound", "t_ms"])
 
-    n = max(8, int(problems.sparkSession.conf.get("spark.sql.shuffle.partitions")))
     kind = "net string, grid string, layout string, theta_star double, proved boolean, expanded bigint, greedy double, bound double, t_ms double"
-    return problems.repartition(n, "net", "grid").mapInPandas(run, kind)
+    return problems.repartition(tasks(problems), "net", "grid").mapInPandas(run, kind)
 
 
 def until_feasible(problems: DataFrame, batch: int = 8, most: int = 64) -> DataFrame:
