@@ -6,7 +6,7 @@ import os
 import duckdb
 import pytest
 
-from schemagrid.queries import registry
+from schemagrid.queries import registry, routes
 
 from .conftest import SMALL
 
@@ -71,3 +71,23 @@ def test_pivot_takes_all_kinds(spark, tmp_path):
     con = duckdb.connect()
     con.execute(f"CREATE VIEW events AS SELECT * FROM '{tmp_path}/events.parquet/*.parquet'")
     assert sorted(map(tuple, got)) == sorted(con.execute(SQL["op_pivot_events"]).fetchall())
+
+
+def test_a_query_routes_only_the_grids_and_nets_that_it_shows(spark, tables, monkeypatch):
+    routed = []
+    real = routes.problem.solved
+
+    def seen(problems, *rest, **options):
+        routed.append({(r.net, r.grid) for r in problems.select("net", "grid").collect()})
+        return real(problems, *rest, **options)
+
+    monkeypatch.setattr(routes.problem, "solved", seen)
+    routes._kept.cache_clear()
+    assert QUERIES["draw_labels"](spark, tables).count()
+    assert QUERIES["draw_wkt"](spark, tables).count() and QUERIES["draw_stops"](spark, tables).count()
+    assert QUERIES["route_greedy_full"](spark, tables).count()
+    assert [{g for _, g in found} for found in routed] == [{"full"}, {"ohg1"}]
+    assert QUERIES["draw_svg"](spark, tables).count() == 1
+    assert routed[2] == {("nation_net", "pseudo_ortho")}
+    got = QUERIES["inv_ohg2_equals_full"](spark, tables).collect()
+    assert {n for n, _ in routed[3]} == {r.net for r in got if not r.n_lacking}
