@@ -148,3 +148,11 @@ def test_planarise(spark):
     new = n2.where("NOT is_station").collect()
     assert [(r.x, r.y) for r in new] == [(5, 5)] and e2.count() == 5
     assert prep.planarise(n2, e2)[0].count() == n2.count()
+
+
+def test_shifts_of_a_column_of_cost_tables_equal_those_of_python(spark):
+    tables = [(0.0, 1.0, 1.5, 2.0), (0.0, 1.0, 3.0, 9.0), (5.0, 0.0, 0.0, 1.0), (0.0, 0.0, 0.0, 0.0)]
+    df = spark.createDataFrame([(k, list(t)) for k, t in enumerate(tables)], "k int, c array<double>")
+    for n in (4, 6, 8):
+        got = {r.k: r.s for r in df.select("k", extended.bend_shift_of("c", n).alias("s")).collect()}
+        assert got == {k: extended.bend_shift(t, n) for k, t in enumerate(tables)}
