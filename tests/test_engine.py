@@ -41,6 +41,17 @@ def test_no_cartesian_products(spark):
         assert "CartesianProduct" not in plan(df) and "BroadcastNestedLoopJoin" not in plan(df)
 
 
+def test_items_are_not_grouped_by_order_before_the_joins(spark):
+    assert "keys=[l_orderkey" not in plan(networks.trade(spark, SMALL))
+
+
+def test_derived_edges_read_no_station_fact_again(spark):
+    from schemagrid.schema import NETS
+
+    text = plan(networks.networks(spark, SMALL, NETS)[1])
+    assert "l_extendedprice" not in text and "c_acctbal" not in text and "s_acctbal" not in text
+
+
 def test_results_do_not_depend_on_partitions(spark):
     p = experiments.octilinear_problems(base(spark, SMALL), ("ohg1",))
     got = [sorted((r.net, r.theta, r.viol) for r in problem.solved(p, "A", parallelism=n).collect()) for n in (1, 3, 8)]
