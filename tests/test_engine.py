@@ -12,6 +12,7 @@ from schemagrid.plans.cut import cut
 from schemagrid.queries import registry
 from schemagrid.queries.common import base
 from schemagrid.queries.maps import frame_of
+from schemagrid.schema import LAYOUT_DEGREE
 from schemagrid.sources import sinks, tables
 
 from .conftest import SMALL
@@ -52,6 +53,25 @@ def test_derived_edges_read_no_station_fact_again(spark):
     assert "l_extendedprice" not in text and "c_acctbal" not in text and "s_acctbal" not in text
 
 
+def test_cell_sizes_need_no_stops(spark):
+    b = base(spark, SMALL)
+    d = networks.cell_size(b.nodes, b.edges)
+    assert "Union" not in plan(d)
+    assert sorted(d.collect()) == sorted(prep.cell_size(b.all_nodes, b.all_edges).collect())
+
+
+@pytest.mark.parametrize("layout", ["octi", "ortho"])
+def test_a_split_orders_the_edges_around_nodes_once(spark, monkeypatch, layout):
+    b, made, rotation = base(spark, SMALL), [], prep.rotation
+    monkeypatch.setattr(prep, "rotation", lambda *a: made.append(a) or rotation(*a))
+    monkeypatch.setattr(b, "parts", {})
+    got, limit = b.split(layout), LAYOUT_DEGREE[layout]
+    assert len(made) == 1
+    want = *prep.split_nodes(b.nodes, b.edges, limit)[:2], prep.split_rotation(b.nodes, b.edges, limit)
+    for g, w in zip(got, want):
+        assert sorted(map(str, g.collect())) == sorted(map(str, w.collect()))
+
+
 def test_results_do_not_depend_on_partitions(spark):
     p = experiments.octilinear_problems(base(spark, SMALL), ("ohg1",))
     got = [sorted((r.net, r.theta, r.viol) for r in problem.solved(p, "A", parallelism=n).collect()) for n in (1, 3, 8)]
